@@ -167,7 +167,7 @@ def digest(docs: DataFrame) -> DataFrame:
 
 
 ORACLE = """
-with d as (select row_number() over () as r, doc_id, list_filter(regexp_split_to_array(coalesce(text, ''), '[ \\t\\n\\x0B\\f\\r]+'), x -> x <> '') as w from documents),
+with d as (select row_number() over () as r, doc_id, list_filter(regexp_split_to_array(coalesce(text, ''), '[ \\t\\n\\x0B\\f\\r]+'), lambda x: x <> '') as w from documents),
 t as (select r, unnest(w) as w, generate_subscripts(w, 1) as i from d),
 g as (select r, i, w, lag(w) over (partition by r order by i) as v, lag(w, 2) over (partition by r order by i) as u from t),
 e as (select r, i, hash(w) as a, case when i > 1 then hash(v, w) end as b, case when i > 2 then hash(u, v, w) end as c, hash(v) as va, case when i > 2 then hash(u, v) end as uv from g),

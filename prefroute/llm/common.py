@@ -30,6 +30,11 @@ def word_list(column: Column) -> Column:
     return F.filter(F.split(column, GAP), lambda w: w != "")
 
 
+def whole_rows(docs: DataFrame, *keep: Column | str) -> DataFrame:
+    """Each row as one struct `_row` beside the columns of `keep`, so that no name of docs clashes with an inner one."""
+    return docs.select(*keep, F.struct("*").alias("_row"))
+
+
 def words_of(raw: bytes) -> list[bytes]:
     """bytes.split() cuts at exactly the six ASCII blanks above."""
     return raw.split()

@@ -19,7 +19,7 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import GAP, text_of
+from .common import GAP, text_of, whole_rows
 
 # fixed values: the base patterns
 ASSIGN = r"""(?i:(password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
@@ -28,7 +28,7 @@ HEX = r"[0-9a-f]{32,}"
 BASE_KINDS = ("assign", "access", "hex")
 CANDIDATE = r"(?<![A-Za-z0-9+/_=-])(?=[A-Za-z+/_=-]*[0-9])[A-Za-z0-9+/_=-]{20,}"
 SPAN = "array<struct<start:bigint,rank:int,kind:string,end:bigint,value:string>>"
-LEAST_TOTAL, LEAST_PER_STEP = 12.0, 0.6
+LEAST_TOTAL, LEAST_PER_STEP = 8.0, 0.35
 
 
 def located(text: Column, kind: str, rank: int, pattern: str, value_group: int = 0, least: int = 0) -> Column:
@@ -116,8 +116,8 @@ def secret_spans(docs: DataFrame, labels: DataFrame, keep: tuple[str, ...] = ("d
 
 def redact(docs: DataFrame, labels: DataFrame, mark: str = "<secret>") -> DataFrame:
     """The rows with each secret in `text` replaced by a mark; overlapping spans are merged from the left; null texts stay null."""
-    ratios, columns = train(docs, labels), docs.columns
-    found = docs.withColumn("_spans", F.when(F.col("text").rlike(f"{ASSIGN}|{ACCESS}|{HEX}|{CANDIDATE}"), spans(F.col("text"), ratios)))
+    ratios = train(docs, labels)
+    found = whole_rows(docs, "text", F.when(F.col("text").rlike(f"{ASSIGN}|{ACCESS}|{HEX}|{CANDIDATE}"), spans(F.col("text"), ratios)).alias("_spans"))
     cut = F.aggregate(
         "_spans",
         F.struct(F.lit(0).cast("bigint").alias("at"), F.array().cast("array<string>").alias("out")),
@@ -127,7 +127,7 @@ def redact(docs: DataFrame, labels: DataFrame, mark: str = "<secret>") -> DataFr
         ).otherwise(F.struct(F.greatest(acc["at"], s["end"]).alias("at"), acc["out"].alias("out"))),
     )
     whole = F.concat(F.array_join(cut["out"], ""), F.substring(F.col("text"), (cut["at"] + 1).cast("int"), F.lit(2**31 - 1)))
-    return found.withColumn("text", F.when(F.size("_spans") > 0, whole).otherwise(F.col("text"))).select(*columns)
+    return found.select(F.col("_row").withField("text", F.when(F.size("_spans") > 0, whole).otherwise(F.col("text"))).alias("_row")).select("_row.*")
 
 
 def digest(docs: DataFrame, labels: DataFrame) -> DataFrame:

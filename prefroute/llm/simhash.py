@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from prefroute.session import materialise
 
-from .common import kind_of, map_arrow, struct, text_of
+from .common import kind_of, map_arrow, struct, text_of, whole_rows
 from .components import components
 
 SHINGLE, RADIUS, SEED, BITS = 4, 4, 42, 64
@@ -138,11 +138,11 @@ def grouped(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
 
 def keep_one(docs: DataFrame) -> DataFrame:
     """One row of each component stays: that of the smallest doc_id, then text hash; repeated rows go too."""
-    columns = docs.columns
-    marked = docs.withColumn("_mark", F.xxhash64(text_of()))
-    g = grouped(marked, ("doc_id", "_mark"))
+    mark = F.xxhash64(text_of()).alias("_mark")
+    g = grouped(docs.select("doc_id", mark, "text"), ("doc_id", "_mark"))
     first = g.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "_mark")).alias("k")).select(F.col("k.doc_id").alias("_id"), F.col("k._mark").alias("_m"))
-    return marked.join(first, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_mark") == F.col("_m")), "left_semi").dropDuplicates(["doc_id", "_mark"]).select(*columns)
+    rows = whole_rows(docs, "doc_id", mark)
+    return rows.join(first, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_mark") == F.col("_m")), "left_semi").dropDuplicates(["doc_id", "_mark"]).select("_row.*")
 
 
 def digest(docs: DataFrame) -> DataFrame:

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import map_arrow, struct, text_of
+from .common import map_arrow, struct, text_of, whole_rows
 
 WIDTH, PAIR = 13, 2
 NO_ID = 2**63 - 1
@@ -179,9 +179,9 @@ def _repeated(loads: list[bytes], width: int) -> np.ndarray:
     return np.concatenate(found) if found else np.zeros((0, 4), dtype=np.int64)
 
 
-def _keyed(docs: DataFrame) -> DataFrame:
+def _key() -> list:
     """A row's key: its doc_id (nulls last) and a hash of its text."""
-    return docs.withColumn("_order", F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID))).withColumn("_mark", F.xxhash64(text_of()))
+    return [F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID)).alias("_order"), F.xxhash64(text_of()).alias("_mark")]
 
 
 def repeated_windows(docs: DataFrame, width: int = WIDTH, bucket_bytes: int = BUCKET_BYTES, flush_bytes: int = 48_000_000) -> DataFrame:
@@ -194,7 +194,7 @@ def repeated_windows(docs: DataFrame, width: int = WIDTH, bucket_bytes: int = BU
         got = _repeated(table.column("load").to_pylist(), width)
         return pa.table({c: got[:, i] for i, c in enumerate(("_order", "_mark", "first", "end"))})
 
-    return _packed(_keyed(docs).select("_order", "_mark", text_of().alias("text")), width, buckets, flush_bytes).groupBy("bucket").applyInArrow(bucket, schema)
+    return _packed(docs.select(*_key(), text_of().alias("text")), width, buckets, flush_bytes).groupBy("bucket").applyInArrow(bucket, schema)
 
 
 def _covered(n: int, ranges: list[dict], width: int) -> np.ndarray:
@@ -206,9 +206,9 @@ def _covered(n: int, ranges: list[dict], width: int) -> np.ndarray:
 
 
 def removed(docs: DataFrame, width: int = WIDTH, **how) -> DataFrame:
-    """The rows of docs with `ranges`, the repeated windows of each."""
+    """`_row`, a row of docs, and `ranges`, its repeated windows."""
     ranges = repeated_windows(docs, width, **how).groupBy("_order", "_mark").agg(F.collect_list(F.struct("first", "end")).alias("ranges"))
-    return _keyed(docs).join(ranges, ["_order", "_mark"], "left").drop("_order", "_mark")
+    return whole_rows(docs, *_key()).join(ranges, ["_order", "_mark"], "left").select("_row", "ranges")
 
 
 def strip(docs: DataFrame, width: int = WIDTH) -> DataFrame:
@@ -227,7 +227,10 @@ def strip(docs: DataFrame, width: int = WIDTH) -> DataFrame:
                 out.append(text)
             yield {c: batch.column(i) for i, c in enumerate(columns)} | {"text": out}
 
-    return map_arrow(plain.select(*columns, "ranges"), schema, step)
+    name = "ranges"
+    while name in columns:
+        name += "_"
+    return map_arrow(plain.select("_row.*", F.col("ranges").alias(name)), schema, step)
 
 
 def digest(docs: DataFrame) -> DataFrame:
@@ -248,11 +251,11 @@ def digest(docs: DataFrame) -> DataFrame:
             yield {"doc_id": batch.column(0)} | out
 
     plain = removed(docs.select("doc_id", text_of().alias("text")))
-    return map_arrow(plain.select(F.col("doc_id").cast("bigint"), "text", "ranges"), schema, step)
+    return map_arrow(plain.select(F.col("_row.doc_id").cast("bigint").alias("doc_id"), "_row.text", "ranges"), schema, step)
 
 
 ORACLE = """
-with t as (select doc_id, list_filter(regexp_split_to_array(coalesce(text, ''), '[ \\t\\n\\x0B\\f\\r]+'), x -> x <> '') as w from documents),
+with t as (select doc_id, list_filter(regexp_split_to_array(coalesce(text, ''), '[ \\t\\n\\x0B\\f\\r]+'), lambda x: x <> '') as w from documents),
 s as (select doc_id, unnest(range(1, len(w) - 11)) as i, w from t where len(w) >= 13),
 g as (select doc_id, i, array_to_string(w[i:i + 12], ' ') as k from s),
 f as (select k, min(doc_id) as first_doc from g group by k),
@@ -260,7 +263,7 @@ b as (select g.doc_id, g.i from g join f using (k) where f.first_doc < g.doc_id)
 c as (select distinct doc_id, unnest(range(i, i + 13)) as p from b),
 l as (select doc_id, list(p) as gone from c group by doc_id),
 k as (select t.doc_id, len(w) as n, coalesce(len(gone), 0) as r,
-  case when gone is null then w else list_transform(list_filter(list_zip(w, range(1, len(w) + 1)), x -> not list_contains(gone, x[2])), x -> x[1]) end as kept
+  case when gone is null then w else list_transform(list_filter(list_zip(w, range(1, len(w) + 1)), lambda x: not list_contains(gone, x[2])), lambda x: x[1]) end as kept
   from t left join l using (doc_id))
 select doc_id, cast(n as bigint) as n_words, cast(r as bigint) as n_removed, sha256(array_to_string(kept, ' ')) as kept_sha256 from k
 """
