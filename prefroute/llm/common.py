@@ -59,3 +59,7 @@ def kind_of(ddl: str) -> T.DataType:
 
 def struct(**kinds: str) -> T.StructType:
     return T.StructType([T.StructField(k, kind_of(v)) for k, v in kinds.items()])
+
+
+def extended(schema: T.StructType, name: str, ddl: str) -> T.StructType:
+    return T.StructType([*schema.fields, T.StructField(name, kind_of(ddl))])

@@ -18,7 +18,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 
-from .common import kind_of, map_arrow, struct
+from .common import extended, map_arrow, struct
 
 BASE_KINDS = ("email", "ip", "card", "phone")
 MORE_KINDS = ("login", "iban", "ssn")
@@ -201,7 +201,7 @@ def find_spans(text: str, automaton) -> dict[str, list[tuple[int, int]]]:
 
 def pii_spans(docs: DataFrame, text: str = "text", keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """The columns of `keep`, and `spans`: an array of (kind, start, end), by kind and start, in code points."""
-    schema = docs.select(*keep).schema.add("spans", kind_of("array<struct<kind:string,start:bigint,end:bigint>>"))
+    schema = extended(docs.select(*keep).schema, "spans", "array<struct<kind:string,start:bigint,end:bigint>>")
     n = len(keep)
 
     def step(batches):

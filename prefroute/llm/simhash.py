@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from prefroute.session import materialise
 
-from .common import kind_of, map_arrow, struct, text_of, whole_rows
+from .common import extended, map_arrow, struct, text_of, whole_rows
 from .components import components
 
 SHINGLE, RADIUS, SEED, BITS = 4, 4, 42, 64
@@ -57,7 +57,7 @@ def fingerprint(raw: bytes, width: int = SHINGLE) -> int:
 
 def fingerprints(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """keep, and fp as a signed long."""
-    schema = docs.select(*keep).schema.add("fp", kind_of("bigint"))
+    schema = extended(docs.select(*keep).schema, "fp", "bigint")
     n = len(keep)
 
     def step(batches):
