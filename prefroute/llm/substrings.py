@@ -61,6 +61,15 @@ def super_kmers(words: list[bytes], hashes: Hashes, width: int = WIDTH) -> list[
     return list(zip(least[starts].tolist(), starts.tolist(), [*cut.tolist(), len(least)], strict=True))
 
 
+def planes(a: np.ndarray) -> bytes:
+    """The bytes of an array, those of equal weight together: the high ones of small numbers compress to nothing."""
+    return np.ascontiguousarray(a.view(np.uint8).reshape(-1, a.itemsize).T).tobytes()
+
+
+def from_planes(b: bytes, kind) -> np.ndarray:
+    return np.ascontiguousarray(np.frombuffer(b, np.uint8).reshape(np.dtype(kind).itemsize, -1).T).view(kind).reshape(-1)
+
+
 def _pack(records: dict, known: list, buckets: int):
     """Rows (bucket, load) of what a map task holds."""
     import zstandard
@@ -72,9 +81,11 @@ def _pack(records: dict, known: list, buckets: int):
     rows = []
     for bucket, own in by.items():
         own.sort()
-        owner = np.repeat(np.arange(len(own)), [len(x[2]) for x in own])
+        times = np.array([len(x[2]) for x in own], dtype=np.int32)
         places = np.array([p for x in own for p in x[2]], dtype=np.int64).reshape(-1, 3)
-        rows.append((bucket, press(pickle.dumps((np.array([x[0] for x in own], dtype=np.int64), owner.astype(np.int32), places, b"\n".join(x[1] for x in own)), 5))))
+        order = np.array([x[0] for x in own], dtype=np.int64)
+        columns = [planes(a) for a in (np.diff(order, prepend=np.int64(0)), times, places[:, 0].astype(np.uint32), places[:, 1].astype(np.int32), (places[:, 2] - places[:, 1]).astype(np.int32))]
+        rows.append((bucket, press(pickle.dumps((columns, b"\n".join(x[1] for x in own)), 5))))
     if known:
         rows.append((int(known[0][1]) % buckets, press(pickle.dumps(np.array(known, dtype=np.int64), 5))))
     return rows
@@ -129,10 +140,11 @@ def _repeated(loads: list[bytes], width: int) -> np.ndarray:
         if isinstance(got, np.ndarray):
             found.append(got)
             continue
-        owners.append(got[1] + len(packed))
-        packed += got[3].split(b"\n")
-        orders.append(got[0])
-        places.append(got[2])
+        gaps, times, mark, start, run = (from_planes(b, k) for b, k in zip(got[0], (np.int64, np.int32, np.uint32, np.int32, np.int32), strict=True))
+        owners.append(np.repeat(np.arange(len(times)) + len(packed), times))
+        packed += got[1].split(b"\n")
+        orders.append(np.cumsum(gaps))
+        places.append(np.stack((mark.astype(np.int64), start.astype(np.int64), start.astype(np.int64) + run), axis=1))
     if packed:
         order = np.concatenate(orders)
         digest, whose, spots = [], [], []
@@ -180,8 +192,8 @@ def _repeated(loads: list[bytes], width: int) -> np.ndarray:
 
 
 def _key() -> list:
-    """A row's key: its doc_id (nulls last) and a hash of its text."""
-    return [F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID)).alias("_order"), F.xxhash64(text_of()).alias("_mark")]
+    """A row's key: its doc_id (nulls last) and 32 bits of a hash of its text, which tell apart different texts of one doc_id."""
+    return [F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID)).alias("_order"), F.xxhash64(text_of()).bitwiseAND(F.lit(0xFFFFFFFF)).alias("_mark")]
 
 
 def repeated_windows(docs: DataFrame, width: int = WIDTH, bucket_bytes: int = BUCKET_BYTES, flush_bytes: int = 48_000_000) -> DataFrame:
