@@ -4,7 +4,7 @@ Documents are dealt to blocks by a hash. A block explodes its texts into n-grams
 distinct one once with its count, and sends them, sorted by hash, to the bucket that its top bits name. A bucket is
 one hash partition of the count tables: it sums the counts of its n-grams over all blocks and answers every block in the
 order of its question. The block joins the answers to its n-grams, takes off a document's own counts, and sums per
-document. What travels is one number of under eight bytes per distinct n-gram and block, never a row per occurrence, so
+document. What travels is one number of about five bytes per distinct n-gram and block, never a row per occurrence, so
 a frequent n-gram costs a block one number, and no n-gram makes a hot key.
 
 Score of a word w after u, v, with counts of the other documents: c(uvw)/c(uv) if seen, else a*c(vw)/c(v), else
@@ -27,7 +27,8 @@ from .common import map_arrow, struct, text_of
 from .substrings import Hashes, mixed
 
 ALPHA, ORDER = 0.4, 3
-BLOCK_BYTES, BUCKET_BYTES = 8_000_000, 3_000_000
+BLOCK_BYTES, BUCKET_BYTES = 10_000_000, 3_000_000
+SPARE_BITS = 28  # hashes are this much wider than the number of words: one n-gram in 2^28 at most shares its hash, at any size
 _STEPS = tuple(np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9))  # fixed values: odd multipliers
 
 
@@ -43,7 +44,7 @@ def ngrams(words: list[bytes], hashes: Hashes, order: int = ORDER) -> list[np.nd
 class Block:
     """The n-grams of a block of texts: distinct hashes with counts, and where each word finds its own."""
 
-    def __init__(self, texts: list[bytes], order: int = ORDER, places: bool = False):
+    def __init__(self, texts: list[bytes], order: int = ORDER, places: bool = False, shift: int = 0):
         hashes = Hashes()
         parts: list[list[np.ndarray]] = [[] for _ in range(order)]
         self.sizes = []
@@ -55,7 +56,7 @@ class Block:
                     parts[k].append(g)
         self.unique, self.counts, self.at = [], [], []
         for p in parts:
-            flat = np.concatenate(p) if p else np.zeros(0, np.uint64)
+            flat = (np.concatenate(p) if p else np.zeros(0, np.uint64)) >> np.uint64(shift)
             if places:
                 u, at, c = np.unique(flat, return_inverse=True, return_counts=True)
                 self.at.append(at)
@@ -80,9 +81,9 @@ def _unpress(b: bytes, kind) -> np.ndarray:
     return np.ascontiguousarray(planes.T).view(kind).reshape(-1)
 
 
-def _sliced(unique: np.ndarray, bits: int) -> np.ndarray:
-    """Ends of the buckets in sorted hashes."""
-    tops = (np.arange(1, 1 << bits, dtype=np.uint64) << np.uint64(64 - bits)) if bits else np.zeros(0, np.uint64)
+def _sliced(unique: np.ndarray, bits: int, width: int = 64) -> np.ndarray:
+    """Ends of the buckets in sorted hashes of so many bits."""
+    tops = (np.arange(1, 1 << bits, dtype=np.uint64) << np.uint64(width - bits)) if bits else np.zeros(0, np.uint64)
     return np.concatenate(([0], np.searchsorted(unique, tops), [len(unique)]))
 
 
@@ -99,13 +100,15 @@ def scores(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA) -> DataFra
     total_bytes, total_words = total_bytes or 0, total_words or 0
     blocks = max(4, math.ceil(total_bytes / BLOCK_BYTES))
     bits = max(3, math.ceil(math.log2(max(1, total_bytes / BUCKET_BYTES))))
+    width = min(64, math.ceil(math.log2(max(2, total_words))) + SPARE_BITS)
+    shift = 64 - width
     dealt = plain.withColumn("block", F.pmod(F.xxhash64("doc_id", "text"), F.lit(blocks)).cast("int"))
 
     def ask(key, table):
-        block = Block(table.column("text").cast(pa.binary()).to_pylist(), order)
+        block = Block(table.column("text").cast(pa.binary()).to_pylist(), order, shift=shift)
         rows = {"bucket": [], "block": [], "order": [], "grams": [], "counts": []}
         for k in range(order):
-            ends = _sliced(block.unique[k], bits)
+            ends = _sliced(block.unique[k], bits, width)
             for b in np.flatnonzero(np.diff(ends)).tolist():
                 own = slice(ends[b], ends[b + 1])
                 grams = block.unique[k][own]
@@ -129,7 +132,7 @@ def scores(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA) -> DataFra
         return pa.table(out, schema=reply)
 
     def score(left, right):
-        block = Block(left.column("text").cast(pa.binary()).to_pylist(), order, places=True)
+        block = Block(left.column("text").cast(pa.binary()).to_pylist(), order, places=True, shift=shift)
         sizes = np.array(block.sizes, dtype=np.int64)
         replies = sorted(right.to_pylist(), key=lambda r: (r["order"], r["bucket"]))
         owner = np.repeat(np.arange(len(sizes)), sizes)
