@@ -2,7 +2,7 @@
 
 A window is `width` consecutive words. Its minimiser is the smallest hash of two neighbouring words in it. Consecutive
 windows that share a minimiser form a super-k-mer, which travels as one packed string to the bucket of its minimiser;
-equal windows have equal minimisers, so they meet in one bucket. There, windows are sorted by hash and document, and
+equal windows have equal minimisers, so they meet in one bucket. There, windows are hashed by prefix sums and sorted, and
 runs of equal hashes are compared string by string, so the count is exact.
 
 Copies do not pile up in a bucket: a map task keeps one record for equal super-k-mers, that of the smallest document,
@@ -128,65 +128,108 @@ def _packed(docs: DataFrame, width: int, buckets: int, flush_bytes: int) -> Data
     return map_arrow(docs, schema, step)
 
 
-def _repeated(loads: list[bytes], width: int) -> np.ndarray:
+class Rolling:
+    """A polynomial over byte values modulo 2^64, whose prefix sums give the hash of any range of a text at once."""
+
+    BASE = 0x9E3779B97F4A7C15
+
+    def __init__(self):
+        self.values = mixed(np.arange(1, 257, dtype=np.uint64) * _A)
+        self.powers = self.inverse = np.zeros(0, np.uint64)
+
+    def _grow(self, n: int) -> None:
+        if n > len(self.powers):
+            made = []
+            for base in (self.BASE, pow(self.BASE, -1, 2**64)):
+                steps = np.full(n, base, np.uint64)
+                steps[0] = 1
+                made.append(np.multiply.accumulate(steps))
+            self.powers, self.inverse = made
+
+    def windows(self, raw: bytes, width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(hash, start, end, record) of the windows of records that each end in a line feed."""
+        codes = np.frombuffer(raw, np.uint8)
+        self._grow(len(codes) + 1)
+        sums = np.zeros(len(codes) + 1, np.uint64)
+        np.cumsum(self.values[codes] * self.powers[: len(codes)], out=sums[1:])
+        ends = np.flatnonzero((codes == 32) | (codes == 10))
+        starts = np.concatenate(([0], ends[:-1] + 1))
+        closes = codes[ends] == 10
+        record = np.cumsum(closes) - closes
+        last = ends[width - 1 :]
+        whole = record[: len(last)] == record[width - 1 :]
+        first, last, record = starts[: len(whole)][whole], last[whole], record[: len(whole)][whole]
+        return mixed((sums[last] - sums[first]) * self.inverse[first]), first, last, record
+
+
+def _pieces(raw: bytes, least: int = 1 << 20):
+    """Cuts raw behind the first line feed after each `least` bytes."""
+    at = 0
+    while at < len(raw):
+        end = raw.find(b"\n", at + least) + 1 or len(raw)
+        yield at, raw[at:end]
+        at = end
+
+
+def _repeated(loads: list[bytes], width: int, rolling: Rolling | None = None) -> np.ndarray:
     """Rows (order, mark, first, end) of repeated windows in a bucket."""
     import zstandard
-    from xxhash import xxh64_intdigest
 
     read = zstandard.ZstdDecompressor().decompress
-    orders, owners, places, packed, found = [], [], [], [], []
+    orders, owners, places, packed, found, n = [], [], [], [], [], 0
     for load in loads:
         got = pickle.loads(read(load))
         if isinstance(got, np.ndarray):
             found.append(got)
             continue
         gaps, times, mark, start, run = (from_planes(b, k) for b, k in zip(got[0], (np.int64, np.int32, np.uint32, np.int32, np.int32), strict=True))
-        owners.append(np.repeat(np.arange(len(times)) + len(packed), times))
-        packed += got[1].split(b"\n")
+        owners.append(np.repeat(np.arange(len(times)) + n, times))
+        n += len(times)
+        packed += (got[1], b"\n")
         orders.append(np.cumsum(gaps))
         places.append(np.stack((mark.astype(np.int64), start.astype(np.int64), start.astype(np.int64) + run), axis=1))
     if packed:
-        order = np.concatenate(orders)
-        digest, whose, spots = [], [], []
-        for k, s in enumerate(packed):
-            gaps, at = [-1], s.find(b" ")
-            while at >= 0:
-                gaps.append(at)
-                at = s.find(b" ", at + 1)
-            gaps.append(len(s))
-            n = len(gaps) - width
-            cuts = [(gaps[i] + 1, gaps[i + width]) for i in range(n)]
-            digest += [xxh64_intdigest(s[a:b]) for a, b in cuts]
-            spots += cuts
-            whose.append(n)
-        whose = np.repeat(np.arange(len(packed)), whose)
-        h = np.array(digest, dtype=np.uint64)
-        by = np.lexsort((order[whose], h))
+        order, raw = np.concatenate(orders), b"".join(packed)
+        parts, seen = [], 0
+        rolling = rolling or Rolling()
+        for at, piece in _pieces(raw):
+            h, a, b, whose = rolling.windows(piece, width)
+            parts.append((h, a + at, b + at, whose + seen))
+            seen = int(parts[-1][3][-1]) + 1
+        h, a, b, whose = (np.concatenate(x) for x in zip(*parts, strict=True))
+        by = np.argsort(h)
         h, o = h[by], order[whose[by]]
-        fresh = np.concatenate(([True], h[1:] != h[:-1]))
-        head = np.flatnonzero(fresh)
-        run = np.cumsum(fresh) - 1
-        late = np.flatnonzero(o > o[head[run]])
+        head = np.flatnonzero(np.concatenate(([True], h[1:] != h[:-1])))
+        size = np.diff(np.append(head, len(h)))
+        least = np.minimum.reduceat(o, head)
+        open_runs = np.maximum.reduceat(o, head) > least
+        run = np.repeat(np.arange(len(head)), size)
         repeat = np.zeros(len(h), dtype=bool)
-        window = lambda i: packed[whose[by[i]]][slice(*spots[by[i]])]
-        odd = set()
-        for i in late.tolist():
-            if window(i) == window(int(head[run[i]])):
-                repeat[by[i]] = True
-            else:
-                odd.add(int(run[i]))
-        for r in odd:  # different windows of one hash: told apart by their strings
+        repeat[by] = o > least[run]
+        held = np.flatnonzero(open_runs[run])  # runs in which documents differ: all their strings must be those of the first
+        one, other = by[held], by[head[run[held]]]
+        strings = zip(a[one].tolist(), b[one].tolist(), a[other].tolist(), b[other].tolist(), strict=True)
+        same = np.fromiter((raw[i:j] == raw[k:m] for i, j, k, m in strings), bool, len(held))
+        for r in np.unique(run[held[~same]]).tolist():  # different windows of one hash: told apart by their strings
+            members = by[head[r] : head[r] + size[r]].tolist()
             first: dict[bytes, int] = {}
-            for i in range(int(head[r]), int(head[r + 1]) if r + 1 < len(head) else len(h)):
-                repeat[by[i]] = first.setdefault(window(i), int(o[i])) < o[i]
+            for i in members:
+                s = raw[a[i] : b[i]]
+                first[s] = min(first.get(s, NO_ID), int(order[whose[i]]))
+            for i in members:
+                repeat[i] = first[raw[a[i] : b[i]]] < order[whose[i]]
         if repeat.any():
-            base = np.searchsorted(whose, np.arange(len(packed) + 1))
+            base = np.searchsorted(whose, np.arange(n + 1))
             owner, place = np.concatenate(owners), np.concatenate(places)
             out = []
             hit = np.add.reduceat(np.append(repeat, False).astype(np.int64), base[:-1]) > 0
-            for k, (mark, first, _) in zip(owner[hit[owner]].tolist(), place[hit[owner]].tolist(), strict=True):
+            full = np.minimum.reduceat(repeat, base[:-1])
+            for k, (mark, first, end) in zip(owner[hit[owner]].tolist(), place[hit[owner]].tolist(), strict=True):
+                if full[k]:
+                    out.append((order[k], mark, first, end))
+                    continue
                 flags = np.flatnonzero(np.diff(np.concatenate(([0], repeat[base[k] : base[k + 1]], [0]))))
-                out += [(order[k], mark, first + a, first + b) for a, b in zip(flags[::2].tolist(), flags[1::2].tolist(), strict=True)]
+                out += [(order[k], mark, first + x, first + y) for x, y in zip(flags[::2].tolist(), flags[1::2].tolist(), strict=True)]
             found.append(np.array(out, dtype=np.int64))
     return np.concatenate(found) if found else np.zeros((0, 4), dtype=np.int64)
 
@@ -202,8 +245,10 @@ def repeated_windows(docs: DataFrame, width: int = WIDTH, bucket_bytes: int = BU
     buckets = max(16, math.ceil(total / bucket_bytes))
     schema = struct(_order="bigint", _mark="bigint", first="bigint", end="bigint")
 
+    rolling = Rolling()
+
     def bucket(table):
-        got = _repeated(table.column("load").to_pylist(), width)
+        got = _repeated(table.column("load").to_pylist(), width, rolling)
         return pa.table({c: got[:, i] for i, c in enumerate(("_order", "_mark", "first", "end"))})
 
     return _packed(docs.select(*_key(), text_of().alias("text")), width, buckets, flush_bytes).groupBy("bucket").applyInArrow(bucket, schema)

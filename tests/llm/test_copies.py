@@ -143,3 +143,30 @@ def test_equal_hashes_of_different_windows(monkeypatch):
     records = {(1, b" ".join(words[:13])): (1, [(11, 0, 1)]), (1, b" ".join(words)): (2, [(22, 0, 2)])}
     load = [r[1] for r in substrings._pack(records, [], 4)]
     assert substrings._repeated(load, 13).tolist() == [[2, 22, 0, 1]]
+
+
+def test_colliding_window_hashes_are_told_apart():
+    import numpy as np
+
+    class Colliding(substrings.Rolling):
+        def windows(self, raw, width):
+            h, *rest = super().windows(raw, width)
+            return h % np.uint64(3), *rest
+
+    chosen, words = random.Random(5), [b"w%d" % i for i in range(60)]
+    texts = [(chosen.randint(0, 9), words[(at := chosen.randint(0, 30)) : at + chosen.randint(13, 29)]) for _ in range(30)]
+    records = {}
+    for mark, (order, w) in enumerate(texts):
+        key = (1, b" ".join(w))
+        if key not in records:
+            records[key] = (order, [(mark, 0, len(w) - 12)])
+    load = [r[1] for r in substrings._pack(records, [], 4)]
+    first = {}
+    for (_, s), (order, _) in records.items():
+        w = s.split()
+        for i in range(len(w) - 12):
+            first[tuple(w[i : i + 13])] = min(first.get(tuple(w[i : i + 13]), 99), order)
+    want = {(order, p[0], i) for (_, s), (order, (p,)) in records.items() for i in range(p[2]) if first[tuple(s.split()[i : i + 13])] < order}
+    for rolling in (substrings.Rolling(), Colliding()):
+        got = substrings._repeated(load, 13, rolling).tolist()
+        assert {(o, m, i) for o, m, f, e in got for i in range(f, e)} == want
