@@ -32,33 +32,87 @@ BUCKET_BYTES = 1_500_000
 _A, _B, _C = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0xD6E8FEB86659FD93))  # fixed values: odd multipliers
 
 
-class Hashes(dict):
-    """Word hashes, remembered; emptied when large."""
+def mixed(x: np.ndarray) -> np.ndarray:
+    x = (x ^ (x >> np.uint64(32))) * _C
+    return x ^ (x >> np.uint64(29))
 
-    def __missing__(self, word: bytes) -> int:
-        from xxhash import xxh64_intdigest
 
-        if len(self) > 300_000:
-            self.clear()
-        value = self[word] = xxh64_intdigest(word)
-        return value
+class Rolling:
+    """A polynomial over byte values modulo 2^64, whose prefix sums give the hash of any range of a text at once."""
 
+    BASE = 0x9E3779B97F4A7C15
 
-def mixed(x: np.ndarray) -> np.ndarray:
-    x = (x ^ (x >> np.uint64(32))) * _C
-    return x ^ (x >> np.uint64(29))
+    def __init__(self):
+        self.values = mixed(np.arange(1, 257, dtype=np.uint64) * _A)
+        self.powers = self.inverse = np.zeros(0, np.uint64)
+
+    def _grow(self, n: int) -> None:
+        if n > len(self.powers):
+            n, made = max(n, 1 << 16, min(2 * n, 1 << 21)), []
+            for base in (self.BASE, pow(self.BASE, -1, 2**64)):
+                steps = np.full(n, base, np.uint64)
+                steps[0] = 1
+                made.append(np.multiply.accumulate(steps))
+            self.powers, self.inverse = made
+
+    def _sums(self, raw: bytes) -> tuple[np.ndarray, np.ndarray]:
+        codes = np.frombuffer(raw, np.uint8)
+        self._grow(len(codes) + 1)
+        sums = np.zeros(len(codes) + 1, np.uint64)
+        np.cumsum(self.values[codes] * self.powers[: len(codes)], out=sums[1:])
+        return codes, sums
+
+    def words(self, flat: bytes) -> tuple[np.ndarray, np.ndarray]:
+        """(hash, end) of words that single blanks part."""
+        parts = []
+        for at, piece in _pieces(flat + b" ", b" "):
+            codes, sums = self._sums(piece)
+            ends = np.flatnonzero(codes == 32)
+            starts = np.concatenate(([0], ends[:-1] + 1))
+            parts.append((mixed((sums[ends] - sums[starts]) * self.inverse[starts]), ends + at))
+        return tuple(np.concatenate(x) for x in zip(*parts, strict=True)) if len(parts) > 1 else parts[0]
+
+    def windows(self, raw: bytes, width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(hash, start, end, record) of the windows of records that each end in a line feed."""
+        codes, sums = self._sums(raw)
+        ends = np.flatnonzero((codes == 32) | (codes == 10))
+        starts = np.concatenate(([0], ends[:-1] + 1))
+        closes = codes[ends] == 10
+        record = np.cumsum(closes) - closes
+        last = ends[width - 1 :]
+        whole = record[: len(last)] == record[width - 1 :]
+        first, last, record = starts[: len(whole)][whole], last[whole], record[: len(whole)][whole]
+        return mixed((sums[last] - sums[first]) * self.inverse[first]), first, last, record
+
+
+def _pieces(raw: bytes, mark: bytes, least: int = 1 << 20):
+    """Cuts raw behind the first mark after each `least` bytes."""
+    at = 0
+    while at < len(raw):
+        end = raw.find(mark, at + least) + 1 or len(raw)
+        yield at, raw[at:end]
+        at = end
 
 
-def super_kmers(words: list[bytes], hashes: Hashes, width: int = WIDTH) -> list[tuple[int, int, int]]:
-    """(minimiser, first window, end window) for each run of windows that share a minimiser."""
-    if len(words) < width:
+def sliding_least(x: np.ndarray, width: int) -> np.ndarray:
+    """The least of each `width` neighbours, by minima over spans that double."""
+    out, span = x, 1
+    while span < width:
+        step = min(span, width - span)
+        out, span = np.minimum(out[:-step], out[step:]), span + step
+    return out
+
+
+def super_kmers(flat: bytes, rolling: Rolling, width: int = WIDTH) -> list[tuple[int, int, int, int, int]]:
+    """(minimiser, first window, end window, start, stop) for each run of windows that share a minimiser: flat[start:stop] holds its words."""
+    h, ends = rolling.words(flat)
+    if len(h) < width:
         return []
-    h = np.fromiter(map(hashes.__getitem__, words), np.uint64, len(words))
-    pairs = mixed(h[:-1] * _A + h[1:] * _B)
-    least = np.lib.stride_tricks.sliding_window_view(pairs, width - PAIR + 1).min(axis=1)
-    cut = np.flatnonzero(least[1:] != least[:-1]) + 1
-    starts = np.concatenate(([0], cut))
-    return list(zip(least[starts].tolist(), starts.tolist(), [*cut.tolist(), len(least)], strict=True))
+    least = sliding_least(mixed(h[:-1] * _A + h[1:] * _B), width - PAIR + 1)
+    firsts = np.concatenate(([0], np.flatnonzero(least[1:] != least[:-1]) + 1))
+    closes = np.append(firsts[1:], len(least))
+    starts = np.concatenate(([0], ends + 1))[firsts]
+    return list(zip(least[firsts].tolist(), firsts.tolist(), closes.tolist(), starts.tolist(), ends[closes + width - 2].tolist(), strict=True))
 
 
 def planes(a: np.ndarray) -> bytes:
@@ -95,17 +149,15 @@ def _packed(docs: DataFrame, width: int, buckets: int, flush_bytes: int) -> Data
     schema = struct(bucket="bigint", load="binary")
 
     def step(batches):
-        hashes, records, known, held = Hashes(), {}, [], 0
+        rolling, records, known, held = Rolling(), {}, [], 0
         for batch in batches:
             for order, mark, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).cast(pa.binary()).to_pylist(), strict=True):
                 words = raw.split()
-                runs = super_kmers(words, hashes, width)
-                if not runs:
+                if len(words) < width:
                     continue
                 flat = b" ".join(words)
-                ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1).tolist()
-                for least, first, end in runs:
-                    key = (least, flat[ends[first - 1] if first else 0 : ends[end + width - 2] - 1])
+                for least, first, end, start, stop in super_kmers(flat, rolling, width):
+                    key = (least, flat[start:stop])
                     place = (mark, first, end)
                     seen = records.get(key)
                     if seen is None:
@@ -128,49 +180,6 @@ def _packed(docs: DataFrame, width: int, buckets: int, flush_bytes: int) -> Data
     return map_arrow(docs, schema, step)
 
 
-class Rolling:
-    """A polynomial over byte values modulo 2^64, whose prefix sums give the hash of any range of a text at once."""
-
-    BASE = 0x9E3779B97F4A7C15
-
-    def __init__(self):
-        self.values = mixed(np.arange(1, 257, dtype=np.uint64) * _A)
-        self.powers = self.inverse = np.zeros(0, np.uint64)
-
-    def _grow(self, n: int) -> None:
-        if n > len(self.powers):
-            made = []
-            for base in (self.BASE, pow(self.BASE, -1, 2**64)):
-                steps = np.full(n, base, np.uint64)
-                steps[0] = 1
-                made.append(np.multiply.accumulate(steps))
-            self.powers, self.inverse = made
-
-    def windows(self, raw: bytes, width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """(hash, start, end, record) of the windows of records that each end in a line feed."""
-        codes = np.frombuffer(raw, np.uint8)
-        self._grow(len(codes) + 1)
-        sums = np.zeros(len(codes) + 1, np.uint64)
-        np.cumsum(self.values[codes] * self.powers[: len(codes)], out=sums[1:])
-        ends = np.flatnonzero((codes == 32) | (codes == 10))
-        starts = np.concatenate(([0], ends[:-1] + 1))
-        closes = codes[ends] == 10
-        record = np.cumsum(closes) - closes
-        last = ends[width - 1 :]
-        whole = record[: len(last)] == record[width - 1 :]
-        first, last, record = starts[: len(whole)][whole], last[whole], record[: len(whole)][whole]
-        return mixed((sums[last] - sums[first]) * self.inverse[first]), first, last, record
-
-
-def _pieces(raw: bytes, least: int = 1 << 20):
-    """Cuts raw behind the first line feed after each `least` bytes."""
-    at = 0
-    while at < len(raw):
-        end = raw.find(b"\n", at + least) + 1 or len(raw)
-        yield at, raw[at:end]
-        at = end
-
-
 def _repeated(loads: list[bytes], width: int, rolling: Rolling | None = None) -> np.ndarray:
     """Rows (order, mark, first, end) of repeated windows in a bucket."""
     import zstandard
@@ -192,7 +201,7 @@ def _repeated(loads: list[bytes], width: int, rolling: Rolling | None = None) ->
         order, raw = np.concatenate(orders), b"".join(packed)
         parts, seen = [], 0
         rolling = rolling or Rolling()
-        for at, piece in _pieces(raw):
+        for at, piece in _pieces(raw, b"\n"):
             h, a, b, whose = rolling.windows(piece, width)
             parts.append((h, a + at, b + at, whose + seen))
             seen = int(parts[-1][3][-1]) + 1
