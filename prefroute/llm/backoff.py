@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import map_arrow, struct, text_of
-from .substrings import Hashes, mixed
+from .substrings import mixed
 
 ALPHA, ORDER = 0.4, 3
 BLOCK_BYTES, BUCKET_BYTES = 10_000_000, 3_000_000
@@ -32,6 +32,18 @@ SPARE_BITS = 28  # hashes are this much wider than the number of words: one n-gr
 _STEPS = tuple(np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9))  # fixed values: odd multipliers
 
 
+class Hashes(dict):
+    """Word hashes, remembered; emptied when large."""
+
+    def __missing__(self, word: bytes) -> int:
+        from xxhash import xxh64_intdigest
+
+        if len(self) > 300_000:
+            self.clear()
+        value = self[word] = xxh64_intdigest(word)
+        return value
+
+
 def ngrams(words: list[bytes], hashes: Hashes, order: int = ORDER) -> list[np.ndarray]:
     """Hashes of the n-grams that end at each word, by order; order k has no value for the first k - 1 words."""
     h = np.fromiter(map(hashes.__getitem__, words), np.uint64, len(words))
