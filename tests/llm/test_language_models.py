@@ -4,6 +4,8 @@ import math
 import random
 from collections import Counter, defaultdict
 
+import pytest
+
 from prefroute.llm import backoff, perplexity
 
 from .helpers import WORD, documents, frame, oracle, prose
@@ -66,6 +68,21 @@ def test_verdicts(spark):
     assert perplexity.digest(docs.limit(0), labels).count() == 0
 
 
+def test_a_long_trusted_text_leaves_room(spark):
+    rng = random.Random(9)
+    first = spark.sql("select id from range(240) where pmod(xxhash64(id), 2) = 0 order by xxhash64(id) limit 1").first()[0]
+    rows = [(i, prose(rng, 6000 if i == first else 80), "en", "a") for i in range(240)] + [(1000 + i, " ".join(w.upper() + "!!" for w in prose(rng, 80).split()), "en", "a") for i in range(20)]
+    labels, docs = spark.createDataFrame([(i, 1, 0) for i in range(240)], "doc_id bigint, quality int, toxic int"), frame(spark, rows)
+    training = perplexity.trusted(docs, labels, max_tokens=5000)[0].collect()
+    words = {r.doc_id: len(r.h) - 2 for r in training}
+    assert words[first] == 50 and len(words) > 90 and sum(words.values()) <= 5000
+    kept = {r.doc_id: r.kept for r in perplexity.judged(docs, labels, max_tokens=5000).collect()}
+    assert not any(kept[1000 + i] for i in range(20)) and sum(kept[i] for i in range(240)) > 230
+    apart = spark.sql("select id as doc_id, 1 as quality, 0 as toxic from range(240) where pmod(xxhash64(id), 2) = 1")
+    with pytest.raises(ValueError):
+        perplexity.judged(docs, apart)
+
+
 def backoff_reference(texts):
     docs = [WORD.findall(t or "") for t in texts]
     grams = [[Counter(tuple(d[i - k : i + 1]) for i in range(k, len(d))) for k in range(3)] for d in docs]
