@@ -8,6 +8,8 @@ runs of equal hashes are compared string by string, so the count is exact.
 Copies do not pile up in a bucket: a map task keeps one record for equal super-k-mers, that of the smallest document,
 and knows without a shuffle that all windows of the others are repeats. A task holds at most `flush_bytes` of them.
 
+A row is known by its doc_id where that is unique; where it is null or repeated, by a 64-bit hash of its text as well.
+
 A window is a repeat if it also starts in a document of a smaller doc_id. Defined results: null text has no words; a
 null doc_id is larger than all others and no null is smaller than another; rows of one doc_id are one document in
 this sense, each with a result row of its own; texts under `width` words lose nothing.
@@ -24,11 +26,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from prefroute.session import materialise
+
 from .common import map_arrow, struct, text_of, whole_rows
 
 WIDTH, PAIR = 13, 2
 NO_ID = 2**63 - 1
 BUCKET_BYTES = 1_500_000
+MAX_REPEATED = 1_000_000
 _A, _B, _C = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0xD6E8FEB86659FD93))  # fixed values: odd multipliers
 
 
@@ -138,7 +143,7 @@ def _pack(records: dict, known: list, buckets: int):
         times = np.array([len(x[2]) for x in own], dtype=np.int32)
         places = np.array([p for x in own for p in x[2]], dtype=np.int64).reshape(-1, 3)
         order = np.array([x[0] for x in own], dtype=np.int64)
-        columns = [planes(a) for a in (np.diff(order, prepend=np.int64(0)), times, places[:, 0].astype(np.uint32), places[:, 1].astype(np.int32), (places[:, 2] - places[:, 1]).astype(np.int32))]
+        columns = [planes(a) for a in (np.diff(order, prepend=np.int64(0)), times, np.ascontiguousarray(places[:, 0]), places[:, 1].astype(np.int32), (places[:, 2] - places[:, 1]).astype(np.int32))]
         rows.append((bucket, press(pickle.dumps((columns, b"\n".join(x[1] for x in own)), 5))))
     if known:
         rows.append((int(known[0][1]) % buckets, press(pickle.dumps(np.array(known, dtype=np.int64), 5))))
@@ -191,12 +196,12 @@ def _repeated(loads: list[bytes], width: int, rolling: Rolling | None = None) ->
         if isinstance(got, np.ndarray):
             found.append(got)
             continue
-        gaps, times, mark, start, run = (from_planes(b, k) for b, k in zip(got[0], (np.int64, np.int32, np.uint32, np.int32, np.int32), strict=True))
+        gaps, times, mark, start, run = (from_planes(b, k) for b, k in zip(got[0], (np.int64, np.int32, np.int64, np.int32, np.int32), strict=True))
         owners.append(np.repeat(np.arange(len(times)) + n, times))
         n += len(times)
         packed += (got[1], b"\n")
         orders.append(np.cumsum(gaps))
-        places.append(np.stack((mark.astype(np.int64), start.astype(np.int64), start.astype(np.int64) + run), axis=1))
+        places.append(np.stack((mark, start.astype(np.int64), start.astype(np.int64) + run), axis=1))
     if packed:
         order, raw = np.concatenate(orders), b"".join(packed)
         parts, seen = [], 0
@@ -243,14 +248,21 @@ def _repeated(loads: list[bytes], width: int, rolling: Rolling | None = None) ->
     return np.concatenate(found) if found else np.zeros((0, 4), dtype=np.int64)
 
 
-def _key() -> list:
-    """A row's key: its doc_id (nulls last) and 32 bits of a hash of its text, which tell apart different texts of one doc_id."""
-    return [F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID)).alias("_order"), F.xxhash64(text_of()).bitwiseAND(F.lit(0xFFFFFFFF)).alias("_mark")]
+def keyed(docs: DataFrame, max_repeated: int = MAX_REPEATED) -> DataFrame:
+    """Each row as `_row` with its key: its doc_id (nulls last), and a hash of its text that tells apart different texts of
+    one doc_id. A unique doc_id needs no hash, so it has 0; with more repeated ids than a broadcast takes, all rows have one."""
+    rows = whole_rows(docs, F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID)).alias("_order"), F.xxhash64(text_of()).alias("_mark"))
+    order = F.col("doc_id").cast("bigint")
+    repeated = materialise(docs.where(order.isNotNull()).groupBy(order.alias("_order")).count().where("count > 1").select("_order"))
+    if repeated.count() > max_repeated:
+        return rows
+    known = rows.join(F.broadcast(repeated.withColumn("_many", F.lit(True))), "_order", "left")
+    return known.select("_order", F.when(F.col("_many") | (F.col("_order") == NO_ID), F.col("_mark")).otherwise(0).alias("_mark"), "_row")
 
 
-def repeated_windows(docs: DataFrame, width: int = WIDTH, bucket_bytes: int = BUCKET_BYTES, flush_bytes: int = 48_000_000) -> DataFrame:
-    """_order, _mark, first, end: ranges of repeated windows, by the key of their row."""
-    total = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+def repeated_windows(rows: DataFrame, width: int = WIDTH, bucket_bytes: int = BUCKET_BYTES, flush_bytes: int = 48_000_000) -> DataFrame:
+    """_order, _mark, first, end: ranges of repeated windows of keyed rows, by the key of their row."""
+    total = rows.agg(F.sum(F.octet_length("_row.text"))).first()[0] or 0
     buckets = max(16, math.ceil(total / bucket_bytes))
     schema = struct(_order="bigint", _mark="bigint", first="bigint", end="bigint")
 
@@ -260,7 +272,7 @@ def repeated_windows(docs: DataFrame, width: int = WIDTH, bucket_bytes: int = BU
         got = _repeated(table.column("load").to_pylist(), width, rolling)
         return pa.table({c: got[:, i] for i, c in enumerate(("_order", "_mark", "first", "end"))})
 
-    return _packed(docs.select(*_key(), text_of().alias("text")), width, buckets, flush_bytes).groupBy("bucket").applyInArrow(bucket, schema)
+    return _packed(rows.select("_order", "_mark", text_of("_row.text").alias("text")), width, buckets, flush_bytes).groupBy("bucket").applyInArrow(bucket, schema)
 
 
 def _covered(n: int, ranges: list[dict], width: int) -> np.ndarray:
@@ -273,8 +285,9 @@ def _covered(n: int, ranges: list[dict], width: int) -> np.ndarray:
 
 def removed(docs: DataFrame, width: int = WIDTH, **how) -> DataFrame:
     """`_row`, a row of docs, and `ranges`, its repeated windows."""
-    ranges = repeated_windows(docs, width, **how).groupBy("_order", "_mark").agg(F.collect_list(F.struct("first", "end")).alias("ranges"))
-    return whole_rows(docs, *_key()).join(ranges, ["_order", "_mark"], "left").select("_row", "ranges")
+    rows = keyed(docs)
+    ranges = repeated_windows(rows, width, **how).groupBy("_order", "_mark").agg(F.collect_list(F.struct("first", "end")).alias("ranges"))
+    return rows.join(ranges, ["_order", "_mark"], "left").select("_row", "ranges")
 
 
 def strip(docs: DataFrame, width: int = WIDTH) -> DataFrame:

@@ -122,6 +122,17 @@ def test_substrings(spark, flush, monkeypatch):
     assert text == len(rows) and substrings.digest(frame(spark, rows).limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("doc_id", [None, 9])
+@pytest.mark.parametrize("most", [1_000_000, 0])
+def test_texts_of_one_id_whose_short_hashes_are_equal(spark, doc_id, most, monkeypatch):
+    monkeypatch.setattr(substrings.keyed, "__defaults__", (most,))
+    passage, other = "one two three four five six seven eight nine ten eleven twelve thirteen", "this other text has thirteen words of its own that nobody else uses"
+    a, b = f"270752 {passage}", f"15355 {other}"
+    assert (xxh64_intdigest(a.encode(), 42) ^ xxh64_intdigest(b.encode(), 42)) & 0xFFFFFFFF == 0
+    rows = [(1, passage, "en", "a"), (2, other[:-5], "en", "a"), (doc_id, a, "en", "a"), (doc_id, b, "en", "a"), (doc_id, a, "en", "a")]
+    assert sorted((tuple(r) for r in substrings.digest(frame(spark, rows)).collect()), key=repr) == strip_reference(rows)
+
+
 def test_substring_sql(spark):
     import pyarrow as pa
 
