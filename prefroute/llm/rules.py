@@ -2,7 +2,8 @@
 
 Statistics are counted once per whole text. The trees are fitted in numpy from histograms, with monotonic
 constraints on chosen features, and flattened into node arrays that score a batch without a loop over rows.
-Fitting takes at most `max_rows` labelled rows, in order of a hash (a documented bound).
+Fitting takes half of at most `max_rows` labelled rows, in order of a hash (a documented bound); all labelled good
+rows outside the fit set the threshold.
 
 Defined results: null text has no words and fails the base rules; null doc_id stays null; repeated rows give one
 result row each; labels with nulls are left out; with fewer than 20 labels of either class the trees say good.
@@ -18,6 +19,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from prefroute.session import materialise
+
 from .common import BLANKS, map_arrow, struct
 
 # fixed values: the symbols that count
@@ -148,19 +151,23 @@ def fit_trees(x: np.ndarray, y: np.ndarray, monotone=MONOTONE, trees: int = 40,
     return Trees(depth, np.array(features), np.array(cuts), np.array(leaves), start)
 
 
-def train(docs: DataFrame, labels: DataFrame, max_rows: int = 20_000, spare: float = 0.002) -> Trees | None:
-    """Trees that score how bad a document is. The threshold spares all but `spare` of the good half that was held out, and never lies under even odds."""
-    marked = labels.where("doc_id is not null and quality in (0, 1)").groupBy("doc_id").agg(F.max("quality").alias("quality")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_rows)
+def train(docs: DataFrame, labels: DataFrame, max_rows: int = 20_000, spare: float = 0.002) -> tuple[Trees | None, DataFrame]:
+    """Trees that score how bad a document is, and the judged rows of docs. The threshold spares all but `spare` of the good rows outside the fit, and never lies under even odds."""
+    every = labels.where("doc_id is not null and quality in (0, 1)").groupBy("doc_id").agg(F.max("quality").alias("quality"))
+    marked = every.orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_rows)
     rows = measured(docs.where("doc_id is not null").join(F.broadcast(marked.select("doc_id")), "doc_id", "left_semi")).join(F.broadcast(marked), "doc_id").select("doc_id", "quality", "features").dropDuplicates(["doc_id"]).collect()
     if min(sum(r.quality == q for r in rows) for q in (0, 1)) < 20:
-        return None
+        return None, judged(docs, None)
     rows.sort(key=lambda r: r.doc_id)
     x, y = np.array([r.features for r in rows]), np.array([1.0 - r.quality for r in rows])
     held = np.arange(len(y)) % 2 == 1
     model = fit_trees(x[~held], y[~held])
-    good = np.sort(model.raw(x[held & (y == 0)]))[::-1]
-    model.threshold = max(0.0, float(good[min(len(good) - 1, int(spare * len(good)))]) + 1e-9)
-    return model
+    fitted = docs.sparkSession.createDataFrame([(r.doc_id,) for r in rows[::2]], "doc_id bigint")
+    good = every.where("quality = 1").select("doc_id").join(F.broadcast(fitted), "doc_id", "left_anti")
+    scores = materialise(judged(docs, model))  # a row per document; the threshold comes from the same scores
+    high = scores.select("doc_id", "badness").join(good, "doc_id", "left_semi").agg(F.percentile_approx("badness", 1 - spare, 100_000)).first()[0]
+    model.threshold = max(0.0, (high or 0.0) + 1e-9)
+    return model, scores.withColumn("kept", ~F.col("base_failed") & (F.col("badness") <= model.threshold))
 
 
 def judged(docs: DataFrame, model: Trees | None) -> DataFrame:
@@ -181,4 +188,4 @@ def judged(docs: DataFrame, model: Trees | None) -> DataFrame:
 
 
 def digest(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    return judged(docs, train(docs, labels))
+    return train(docs, labels)[1]

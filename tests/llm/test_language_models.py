@@ -83,6 +83,20 @@ def test_a_long_trusted_text_leaves_room(spark):
         perplexity.judged(docs, apart)
 
 
+def test_all_held_labels_set_the_limits(spark):
+    rng = random.Random(10)
+    held = [r[0] for r in spark.sql("select id from range(400) where pmod(xxhash64(id), 2) = 1 order by xxhash64(id)").collect()]
+    rare = set(held[-50:])  # the last of the held half, in the order of the hash
+    docs = frame(spark, [(i, prose(rng, 60), "fr" if i in rare else "en", "a") for i in range(400)])
+    labels = spark.createDataFrame([(i, 1, 0) for i in range(400)], "doc_id bigint, quality int, toxic int")
+    got = perplexity.judged(docs, labels, max_docs=20).collect()
+    cut = {r.lang: r.cut for r in got}
+    for lang in ("en", "fr"):
+        x = sorted(r.adjusted for r in got if r.lang == lang and r.doc_id in set(held))
+        low, high = (x[math.ceil(q * len(x)) - 1] for q in (0.5, 0.99))
+        assert math.isclose(cut[lang], low + perplexity.REACH * (high - low), rel_tol=1e-9)
+
+
 def backoff_reference(texts):
     docs = [WORD.findall(t or "") for t in texts]
     grams = [[Counter(tuple(d[i - k : i + 1]) for i in range(k, len(d))) for k in range(3)] for d in docs]

@@ -44,6 +44,20 @@ def test_rules(spark):
     assert rules.digest(frame(spark, rows).limit(0), labels(spark, rows)).count() == 0
 
 
+def test_all_good_rows_outside_the_fit_set_the_threshold(spark):
+    rng = random.Random(12)
+    rows = [(i, prose(rng, 60) if i < 300 else " ".join(w + "$" * (1 + i % 3) for w in prose(rng, 60).split()), "en", "a") for i in range(600)]
+    order = [r[0] for r in spark.sql("select id from range(600) order by xxhash64(id), id").collect()]
+    odd = {i for i in order[120:] if i >= 300 and i % 5 == 0}  # look bad, are labelled good, and lie outside the first 120 rows
+    docs, marks = frame(spark, rows), labels(spark, rows, {i for i in range(300, 600) if i not in odd})
+    model, got = rules.train(docs, marks, max_rows=120, spare=0.02)
+    fitted = set(sorted(order[:120])[::2])
+    badness = sorted(r.badness for r in got.collect() if r.doc_id not in fitted and (r.doc_id < 300 or r.doc_id in odd))
+    want = badness[math.ceil(0.98 * len(badness)) - 1]
+    assert want > 0 and math.isclose(model.threshold, want + 1e-9)
+    assert all(r.kept == (not r.base_failed and r.badness <= model.threshold) for r in got.collect())
+
+
 def test_trees_are_monotone_and_flat_scoring_is_right():
     rng = np.random.default_rng(0)
     x = rng.random((600, 3))
