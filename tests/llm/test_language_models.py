@@ -83,6 +83,13 @@ def test_a_long_trusted_text_leaves_room(spark):
         perplexity.judged(docs, apart)
 
 
+def test_the_sample_takes_its_800_000_words(spark):
+    docs = frame(spark, [(i, "a b c d e f g h i j " * 45, "en", "a") for i in range(6000)])
+    labels = spark.createDataFrame([(i, 1, 0) for i in range(6000)], "doc_id bigint, quality int, toxic int")
+    sizes = [len(r.h) - 2 for r in perplexity.trusted(docs, labels)[0].collect()]
+    assert sum(sizes) == 800_000 and len(sizes) == 1778
+
+
 def test_all_held_labels_set_the_limits(spark):
     rng = random.Random(10)
     held = [r[0] for r in spark.sql("select id from range(400) where pmod(xxhash64(id), 2) = 1 order by xxhash64(id)").collect()]
