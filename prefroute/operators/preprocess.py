@@ -107,8 +107,10 @@ def flag_offroad(matched: DataFrame, max_offset_m: float = 180) -> DataFrame:
     return matched.withColumn("off_road", F.coalesce(F.col("offset_m") > max_offset_m, F.lit(True)))
 
 
-def match_viterbi(readings: DataFrame, geometry: DataFrame, segments: DataFrame, sigma_m: float = 50, beta: float = 500, cell_m: float = 1000, radius_m: float = 300, most: int = 6) -> DataFrame:
-    """rid, seg by a hidden Markov model a trip: Gaussian offsets, exponential detours over the road network (which is broadcast)."""
+def match_viterbi(readings: DataFrame, geometry: DataFrame, segments: DataFrame, sigma_m: float = 50, beta: float = 500, cell_m: float = 1000, radius_m: float = 300) -> DataFrame:
+    """rid, seg by a hidden Markov model a trip: Gaussian offsets, exponential detours over the road network (which is broadcast).
+
+    Every segment within radius_m is a candidate."""
     found = candidates(readings.select("trip", "seq", "rid", "x_m", "y_m"), geometry, cell_m, radius_m).withColumn("offset_m", offset_m()).where(F.col("offset_m") <= radius_m)
     net = [(r.seg, r.start, r.end, r.length_m) for r in segments.select("seg", "start", "end", "length_m").toLocalIterator()]
     shared = readings.sparkSession.sparkContext.broadcast(net)
@@ -130,7 +132,7 @@ def match_viterbi(readings: DataFrame, geometry: DataFrame, segments: DataFrame,
                     heapq.heappush(queue, (d + length, w))
             return done
 
-        steps = [g.nsmallest(most, ["offset_m", "seg"]) for _, g in pdf.sort_values("seq").groupby("seq", sort=True)]
+        steps = [g.sort_values(["offset_m", "seg"]) for _, g in pdf.sort_values("seq").groupby("seq", sort=True)]
         score, back, places = {}, [], []
         for k, g in enumerate(steps):
             emit = {int(s): -0.5 * (o / sigma_m) ** 2 for s, o in zip(g.seg, g.offset_m, strict=True)}

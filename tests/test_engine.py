@@ -156,3 +156,36 @@ def test_dijkstra_is_optimal_on_all_small_graphs(spark):
         got = search.best_paths(net, o, {d}, step, lambda s: step(net.ends[s][1]))[d]
         if o != d:
             assert (got[0] if got else None) == ((best[d][0], best[d][2]) if d in best else None)
+
+
+def test_viterbi_path_is_the_best_of_all_candidates(spark):
+    ends = [(i, 0, i + 1) for i in range(1, 8)] + [(8, 9, 10), (9, 11, 12)]  # seven segments out of one vertex; 8 ties with them, 9 goes on from 8
+    xy = {0: (0.0, 0.0), 9: (0.0, 0.0), 10: (100.0, 0.0), 11: (100.0, 0.0), 12: (200.0, 0.0)} | {i: (100.0, 0.0) for i in range(2, 9)}
+    net = spark.createDataFrame([(s, a, b, 100.0) for s, a, b in ends] + [(10, 10, 11, 1.0)], network.SEGMENTS)
+    points = spark.createDataFrame([(v, x, y) for v, (x, y) in xy.items()], "v int, x_m double, y_m double")
+    read = [(50.0, 10.0), (150.0, 10.0)]
+    readings = spark.createDataFrame([("a", k, k, x, y) for k, (x, y) in enumerate(read)], "trip string, seq int, rid bigint, x_m double, y_m double")
+    got = preprocess.match_viterbi(readings, preprocess.with_geometry(net, points), net).orderBy("rid").collect()
+
+    length, places = {s: 100.0 for s, *_ in ends} | {10: 1.0}, {s: (xy[a], xy[b]) for s, a, b in [*ends, (10, 10, 11)]}
+    heads = {s: (a, b) for s, a, b in [*ends, (10, 10, 11)]}
+
+    def offset(p, s):
+        (x1, y1), (x2, y2) = places[s]
+        along = max(0.0, min(1.0, ((p[0] - x1) * (x2 - x1) + (p[1] - y1) * (y2 - y1)) / max(1e-12, (x2 - x1) ** 2 + (y2 - y1) ** 2)))
+        return math.hypot(p[0] - x1 - along * (x2 - x1), p[1] - y1 - along * (y2 - y1))
+
+    def detour(p, s):
+        if p == s:
+            return 0.0
+        queue, far = {heads[p][1]: 0.0}, math.inf
+        for _ in range(len(heads)):
+            for e, (a, b) in heads.items():
+                if a in queue:
+                    queue[b] = min(queue.get(b, math.inf), queue[a] + length[e])
+        far = queue.get(heads[s][0], math.inf)
+        return abs(min(far, 100 + 6 * 500) - 100)
+
+    value = lambda path: sum(-0.5 * (offset(p, s) / 50) ** 2 for p, s in zip(read, path, strict=True)) - detour(*path) / 500
+    best = max(value(path) for path in product(heads, repeat=2))
+    assert math.isclose(value([r.seg for r in got]), best)
