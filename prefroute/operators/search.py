@@ -6,6 +6,7 @@ Ties: the smaller cost to nine places, then fewer segments, then the smaller pat
 from __future__ import annotations
 
 import heapq
+import itertools
 import math
 
 import pandas as pd
@@ -148,15 +149,16 @@ def shortest_time(segments: DataFrame, od: DataFrame, speed) -> DataFrame:
     return shortest_distance(timed, od, "seconds").withColumnRenamed("length_m", "seconds")
 
 
-def relax_frontier(graph: DataFrame, queries: DataFrame, max_hops: int = 64, checkpoint_every: int = 4) -> DataFrame:
+def relax_frontier(graph: DataFrame, queries: DataFrame, max_hops: int | None = None, checkpoint_every: int = 4) -> DataFrame:
     """qid, cost, path by label correction on behaviour graphs (qid, src, dst, cost): each round extends the labels that got
-    better, and drops those that cost no less than the best complete route of their query. Nothing is broadcast."""
+    better, and drops those that cost no less than the best complete route of their query. Nothing is broadcast. It ends when
+    no label got better (costs must not be negative); labels that still do after `max_hops` rounds, if given, raise an error."""
     from prefroute.session import materialise
 
     label = F.struct(F.round("cost", 9).alias("c"), F.size("path").alias("n"), "path", "cost")
     best = materialise(queries.select("qid", F.lit(-1).alias("node"), F.lit(0.0).alias("cost"), F.array().cast("array<int>").alias("path")))
     fresh = best
-    for hop in range(max_hops):
+    for hop in itertools.count():
         goal = best.where("node = -2").select("qid", F.col("cost").alias("bound"))
         step = fresh.where("node <> -2").join(graph.select("qid", F.col("src").alias("node"), "dst", F.col("cost").alias("w")), ["qid", "node"]).join(goal, "qid", "left").where("bound is null or cost + w < bound + 1e-9")
         tried = step.select("qid", F.col("dst").alias("node"), (F.col("cost") + F.col("w")).alias("cost"), F.when(F.col("dst") >= 0, F.concat("path", F.array("dst"))).otherwise(F.col("path")).alias("path"))
@@ -166,6 +168,8 @@ def relax_frontier(graph: DataFrame, queries: DataFrame, max_hops: int = 64, che
         fresh = materialise(better)
         if fresh.isEmpty():
             break
+        if max_hops is not None and hop + 1 >= max_hops:
+            raise RuntimeError(f"routes still got better after {max_hops} rounds")
         best = best.join(fresh.select("qid", "node"), ["qid", "node"], "left_anti").unionByName(fresh)
         if hop % checkpoint_every == checkpoint_every - 1:
             best = materialise(best)

@@ -189,3 +189,12 @@ def test_viterbi_path_is_the_best_of_all_candidates(spark):
     value = lambda path: sum(-0.5 * (offset(p, s) / 50) ** 2 for p, s in zip(read, path, strict=True)) - detour(*path) / 500
     best = max(value(path) for path in product(heads, repeat=2))
     assert math.isclose(value([r.seg for r in got]), best)
+
+
+def test_relaxation_ends_only_with_an_empty_frontier(spark):
+    q = spark.createDataFrame([(1,)], "qid bigint")
+    chain = spark.createDataFrame([(1, i - 1, i, 1.0) for i in range(67)] + [(1, 66, -2, 0.0), (1, 0, -2, 100.0)], "qid bigint, src int, dst int, cost double")
+    with pytest.raises(RuntimeError):
+        search.relax_frontier(chain, q, max_hops=3)
+    got = search.relax_frontier(chain, q).first()
+    assert got.cost == 67 and got.path == list(range(67))
