@@ -100,8 +100,7 @@ def test_all_held_labels_set_the_limits(spark):
     cut = {r.lang: r.cut for r in got}
     for lang in ("en", "fr"):
         x = sorted(r.adjusted for r in got if r.lang == lang and r.doc_id in set(held))
-        low, high = (x[math.ceil(q * len(x)) - 1] for q in (0.5, 0.99))
-        assert math.isclose(cut[lang], low + perplexity.REACH * (high - low), rel_tol=1e-9)
+        assert math.isclose(cut[lang], x[math.ceil(perplexity.QUANTILE * len(x)) - 1], rel_tol=1e-9)
 
 
 def backoff_reference(texts):
