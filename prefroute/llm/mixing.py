@@ -1,13 +1,17 @@
 """Mixing sources to target weights by entropy balancing.
 
-Among all document rates that meet the token constraint of every source, the one of least divergence from the
-uniform rate tilts exponentially. Its dual is convex and solved by Newton steps on sums per constraint; only those
-sums move between steps. Rates become whole copies by systematic rounding along the documents of a source, from
-large to small, so that the sum of words drifts by about one document; what is left is settled by a cut copy.
+Among all document rates that meet the token constraint of every source and stay under `most`, the ones of least
+divergence from the uniform rate tilt exponentially with the size of a document: rate = min(most, exp(multiplier of the
+source x size)). The dual is convex; Newton iterations solve it on sums of size x rate and of their slope, kept inside a
+bracket, with a step for all sources at once. Rates depend on source and size alone, so the sums run over the number of
+documents by source and size, which is exact and small. A document has one source, so the Hessian is diagonal.
 
-Rounding needs the running count of a document within its source. It is the count of the cells before it (a cell:
-source, size class, hash slice of about `cell_rows` rows) plus its place in its cell, so a source with a third of
-all rows is spread over many tasks.
+Rates become whole copies by systematic rounding along the documents of a source, from large to small, so that the
+sum of words drifts by about one document; what is left is settled by a few cut copies.
+
+Rounding needs the running sum of rates before a document. Equal documents (source, size, doc_id) are one group with a
+count; a cell (source, size, hash slice of about `cell_rows` documents) starts at the sum of the cells before it. So
+neither a source, nor a size, nor a repeated or null doc_id with a third of all rows lands in one task.
 
 Defined results: null text has size 0; a null source is a source of its own, last in order; a document of no words
 is never taken; repeated rows are documents of their own; a null doc_id is mixed like any other.
@@ -15,10 +19,13 @@ is never taken; repeated rows are documents of their own; a null doc_id is mixed
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import math
+
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
+from prefroute.operators.behavior import dense_ids
 from prefroute.session import materialise
 
 from .common import text_of, word_list
@@ -26,6 +33,7 @@ from .common import text_of, word_list
 # fixed values: the weights of sources, in order, repeating
 WEIGHTS = (3, 1, 2)
 SHARE, MOST = 1.5, 2.0
+CELL_ROWS, CHUNK = 1000, 1000
 
 
 def sized(docs: DataFrame) -> DataFrame:
@@ -33,67 +41,111 @@ def sized(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", "source", F.size(word_list(text_of())).cast("bigint").alias("size"))
 
 
-def targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, share: float = SHARE, most: float = MOST) -> DataFrame:
-    """source, source_size, n, target. Sharing the excess again and again ends at min(cap, weight x level): sources fill up in order of cap/weight, so the level follows from running sums."""
-    by_source = sizes.groupBy("source").agg(F.sum("size").alias("source_size"), F.count(F.lit(1)).alias("n"))
-    order = W.orderBy(F.col("source").asc_nulls_last())
-    weight = F.element_at(F.array(*[F.lit(float(w)) for w in weights]), (F.pmod(F.row_number().over(order) - 1, F.lit(len(weights))) + 1).cast("int"))
-    fill = W.orderBy("fill", F.col("source").asc_nulls_last())
-    before, everything = fill.rowsBetween(W.unboundedPreceding, -1), W.orderBy(F.lit(1)).rowsBetween(W.unboundedPreceding, W.unboundedFollowing)
-    return (
-        by_source.withColumn("weight", weight)
-        .withColumn("cap", most * F.col("source_size"))
-        .withColumn("fill", F.col("cap") / F.col("weight"))
-        .withColumn("left", share * F.sum("source_size").over(everything) - F.coalesce(F.sum("cap").over(before), F.lit(0.0)))
-        .withColumn("level", F.col("left") / (F.sum("weight").over(everything) - F.coalesce(F.sum("weight").over(before), F.lit(0.0))))
-        .withColumn("open", F.max("level").over(everything))  # rises while sources fill up, falls after
-        .select("source", "source_size", "n", F.least("cap", F.col("open") * F.col("weight")).alias("target"))
-    )
-
-
-def balanced(goals: DataFrame, steps: int = 40) -> DataFrame:
-    """goals with `rate`: Newton on the dual of each source's constraint, f(t) = size * exp(t) - target * t.
-
-    The dual is separable because a document has one source: the Hessian is diagonal, one entry per source. The sums
-    it needs are those of `goals`; steps are damped to one unit, so each iterate stays finite.
-    """
-    walk = F.aggregate(
-        F.sequence(F.lit(1), F.lit(steps)),
-        F.lit(0.0),
-        lambda t, _: t - F.greatest(F.lit(-1.0), F.least(F.lit(1.0), (F.col("source_size") * F.exp(t) - F.col("target")) / (F.col("source_size") * F.exp(t)))),
-    )
-    return goals.withColumn("rate", F.when((F.col("source_size") > 0) & (F.col("target") > 0), F.least(F.lit(MOST), F.exp(walk))).otherwise(F.lit(0.0)))
-
-
-def mix(docs: DataFrame, cell_rows: int = 50_000, settle: int = 3) -> DataFrame:
+def targets(hist: DataFrame, weights: tuple[int, ...] = WEIGHTS, share: float = SHARE, most: float = MOST) -> DataFrame:
+    """source, source_size, n, target from counts (source, size, n). The excess is shared again until no source is above
+    its limit: each round is one aggregate over sources, and the level only rises."""
+    by_source = hist.groupBy("source").agg(F.sum(F.col("size") * F.col("n")).alias("source_size"), F.sum("n").alias("n"))
+    ranked = dense_ids(by_source.withColumn("_null", F.col("source").isNull()), ["_null", "source"], "rank")
+    weight = F.element_at(F.array(*[F.lit(float(w)) for w in weights]), (F.pmod("rank", F.lit(len(weights))) + 1).cast("int"))
+    s = materialise(ranked.select("source", "source_size", "n", weight.alias("weight"), (most * F.col("source_size")).alias("cap")))
+    whole = s.agg((share * F.sum("source_size")).alias("words")).first().words or 0.0
+    level, full = 0.0, -1
+    while True:
+        above = F.col("cap") <= level * F.col("weight")
+        row = s.agg(F.sum(above.cast("int")).alias("k"), F.sum(F.when(above, F.col("cap")).otherwise(0.0)).alias("held"), F.sum(F.when(above, 0.0).otherwise(F.col("weight"))).alias("open")).first()
+        if row.k == full or not row.open:
+            break
+        full, level = row.k, (whole - row.held) / row.open
+    return s.select("source", "source_size", "n", F.least("cap", level * F.col("weight") if row.open else F.col("cap")).alias("target"))
+
+
+def tilted(multiplier: Column, size: Column, most: float = MOST) -> Column:
+    return F.exp(F.least(F.lit(math.log(most)), multiplier * size))
+
+
+def balanced(hist: DataFrame, goals: DataFrame, most: float = MOST, exact: float = 1e-10, rounds: int = 200) -> DataFrame:
+    """goals with `multiplier`: null where the source takes nothing or all of its limit, whose rates need no tilt."""
+    none = F.lit(None).cast("double")
+    free = (F.col("target") > 0) & (F.col("target") < most * F.col("source_size"))
+    state = materialise(goals.where(free).select("source", "target", F.lit(0.0).alias("m"), none.alias("low"), none.alias("high"), F.lit(False).alias("done"), (F.col("n") / F.col("source_size")).alias("unit")))
+    counts = hist.where("size > 0").select(F.col("source").alias("_s"), "size", F.col("n").cast("double").alias("n"))
+    size, m = F.col("size").cast("double"), F.col("m")
+    for _ in range(rounds):
+        if state.where(~F.col("done")).isEmpty():
+            break
+        rate = tilted(m, size, most)
+        sums = (
+            counts.join(state.where(~F.col("done")), F.col("source").eqNullSafe(F.col("_s")))
+            .groupBy(F.col("_s").alias("_g"))
+            .agg(F.sum(F.col("n") * size * rate).alias("words"), F.sum(F.when(m * size < math.log(most), F.col("n") * size * size * rate).otherwise(0.0)).alias("slope"))
+        )
+        gap = F.col("words") - F.col("target")
+        low, high = F.when(gap < 0, m).otherwise(F.col("low")), F.when(gap > 0, m).otherwise(F.col("high"))
+        s = state.join(sums, F.col("source").eqNullSafe(F.col("_g")), "left").withColumn("gap", gap).withColumn("low", low).withColumn("high", high)
+        newton = F.when(F.col("slope") > 0, m - F.col("gap") / F.col("slope"))
+        inside = newton.isNotNull() & (F.col("low").isNull() | (newton > F.col("low"))) & (F.col("high").isNull() | (newton < F.col("high")))
+        between = F.when(F.col("low").isNull(), F.least(-F.col("unit"), 2 * m)).when(F.col("high").isNull(), F.greatest(F.col("unit"), 2 * m)).otherwise((F.col("low") + F.col("high")) / 2)
+        over = F.col("done") | (F.abs("gap") <= exact * F.col("target")) | (F.col("high") - F.col("low") <= 1e-15 * F.abs("high"))
+        state = materialise(s.select("source", "target", F.when(over, m).when(inside, newton).otherwise(between).alias("m"), "low", "high", F.coalesce(over, F.lit(False)).alias("done"), "unit"))
+    else:
+        raise RuntimeError(f"no balance after {rounds} Newton steps")
+    found = state.select(F.col("source").alias("_f"), F.col("m").alias("multiplier"))
+    return goals.join(found, F.col("source").eqNullSafe(F.col("_f")), "left").drop("_f")
+
+
+def rated(hist: DataFrame, most: float = MOST) -> DataFrame:
+    """source, size, n, source_size, target, rate."""
+    goals = targets(hist, most=most)
+    g = materialise(balanced(hist, goals, most)).select(F.col("source").alias("_s"), "source_size", "target", "multiplier")
+    rate = F.when(F.col("size") == 0, 0.0).when(F.col("multiplier").isNotNull(), tilted(F.col("multiplier"), F.col("size").cast("double"), most)).when(F.col("target") > 0, most).otherwise(0.0)
+    return hist.join(g, F.col("source").eqNullSafe(F.col("_s"))).select("source", "size", "n", "source_size", "target", rate.alias("rate"))
+
+
+def mix(docs: DataFrame, cell_rows: int = CELL_ROWS, chunk: int = CHUNK) -> DataFrame:
     """doc_id, source, size, source_size, target, rate, taken (words), copies (whole copies in it)."""
-    sizes = materialise(sized(docs))
-    goals = materialise(balanced(targets(sizes)))
-    g = goals.select(F.col("source").alias("_s"), "source_size", "n", "target", "rate")
-    cells = (
-        sizes.join(g, F.col("source").eqNullSafe(F.col("_s")))
-        .withColumn("slice", F.pmod(F.xxhash64("doc_id", "size"), F.greatest(F.lit(1), F.ceil(F.col("n") / cell_rows))))
-        .withColumn("class", -F.floor(F.log2(F.col("size") + 1) * 4))
-    )
-    counts = cells.groupBy("source", "class", "slice").agg(F.count(F.lit(1)).alias("m"))
-    earlier = W.partitionBy("source").orderBy("class", "slice").rowsBetween(W.unboundedPreceding, -1)
-    base = counts.select(F.col("source").alias("_cs"), F.col("class").alias("_cc"), F.col("slice").alias("_cl"), F.coalesce(F.sum("m").over(earlier), F.lit(0)).alias("base"))
-    in_cell = W.partitionBy("source", "class", "slice").orderBy(F.col("size").desc(), F.xxhash64("doc_id"), "doc_id")
-    place = F.col("base") + F.row_number().over(in_cell)
-    taken = (
-        cells.join(base, F.col("source").eqNullSafe(F.col("_cs")) & (F.col("class") == F.col("_cc")) & (F.col("slice") == F.col("_cl")))
-        .withColumn("place", place)
-        .withColumn("copies", F.floor(F.col("place") * F.col("rate") + 0.5) - F.floor((F.col("place") - 1) * F.col("rate") + 0.5))
-        .select("doc_id", "source", "size", "source_size", "target", "rate", "place", "copies", (F.col("copies") * F.col("size")).cast("bigint").alias("taken"))
+    groups = materialise(sized(docs).groupBy("source", "size", "doc_id").agg(F.count(F.lit(1)).alias("m")))
+    hist = materialise(groups.groupBy("source", "size").agg(F.sum("m").alias("n"), F.count(F.lit(1)).alias("ids")))
+    larger = W.partitionBy("source").orderBy(F.col("size").desc()).rowsBetween(W.unboundedPreceding, -1)  # a row per size
+    rates = rated(hist.drop("ids"))
+    rates = rates.withColumn("before", F.coalesce(F.sum("n").over(larger), F.lit(0))).withColumn("sum", F.coalesce(F.sum(F.col("n") * F.col("rate")).over(larger), F.lit(0.0)))
+    slices = hist.select(F.col("source").alias("_hs"), F.col("size").alias("_hz"), F.ceil(F.col("ids") / cell_rows).alias("slices"))
+    rates = materialise(rates.join(slices, F.col("source").eqNullSafe(F.col("_hs")) & (F.col("size") == F.col("_hz"))).select(F.col("source").alias("_rs"), F.col("size").alias("_rz"), "source_size", "target", "rate", "before", "sum", "slices"))
+    cells = groups.join(rates, F.col("source").eqNullSafe(F.col("_rs")) & (F.col("size") == F.col("_rz"))).drop("_rs", "_rz").withColumn("slice", F.pmod(F.xxhash64("doc_id"), "slices"))
+    earlier = W.partitionBy("source", "size").orderBy("slice").rowsBetween(W.unboundedPreceding, -1)
+    base = cells.groupBy("source", "size", "slice").agg(F.sum("m").alias("k")).select(F.col("source").alias("_cs"), F.col("size").alias("_cz"), F.col("slice").alias("_cl"), F.coalesce(F.sum("k").over(earlier), F.lit(0)).alias("base"))
+    in_cell = W.partitionBy("source", "size", "slice").orderBy(F.xxhash64("doc_id", F.lit(1)), "doc_id").rowsBetween(W.unboundedPreceding, -1)
+    placed = (
+        cells.withColumn("own", F.coalesce(F.sum("m").over(in_cell), F.lit(0)))
+        .join(base, F.col("source").eqNullSafe(F.col("_cs")) & (F.col("size") == F.col("_cz")) & (F.col("slice") == F.col("_cl")))
+        .withColumn("rank", F.col("base") + F.col("own"))
+        .select("doc_id", "source", "size", "source_size", "target", "rate", "before", "sum", "rank", "m")
     )
-    for _ in range(settle):
-        taken = materialise(taken)
-        room, held = 2 * F.col("size") - F.col("taken"), F.col("taken")
-        off = taken.groupBy("source").agg((F.round(F.first("target")).cast("bigint") - F.sum("taken")).alias("off"), F.max_by("place", F.struct(room.alias("r"), (-F.col("place")).alias("p"))).alias("roomy"), F.max_by("place", F.struct(held.alias("r"), (-F.col("place")).alias("p"))).alias("full"))
-        off = off.select(F.col("source").alias("_o"), "off", F.when(F.col("off") > 0, F.col("roomy")).otherwise(F.col("full")).alias("who"))
-        change = F.when(F.col("place") == F.col("who"), F.greatest(-held, F.least(room, F.col("off")))).otherwise(F.lit(0))
-        taken = taken.join(off, F.col("source").eqNullSafe(F.col("_o"))).withColumn("taken", (F.col("taken") + change).cast("bigint")).drop("_o", "off", "who")
-    return taken.drop("place").withColumn("copies", F.when(F.col("size") > 0, F.floor(F.col("taken") / F.col("size"))).otherwise(F.lit(0)))
+    many = placed.where(F.col("m") > 1).withColumn("part", F.explode(F.sequence(F.lit(0), F.floor((F.col("m") - 1) / chunk))))
+    many = many.repartition("source", "size", "rank", "part").withColumn("k", F.explode(F.sequence(F.col("part") * chunk + 1, F.least(F.col("m"), (F.col("part") + 1) * chunk)))).drop("part")
+    rows = placed.where(F.col("m") == 1).withColumn("k", F.lit(1).cast("bigint")).unionByName(many)
+    at = lambda k: F.floor(F.col("sum") + (F.col("rank") + k) * F.col("rate") + 0.5)
+    taken = materialise(rows.select("doc_id", "source", "size", "source_size", "target", "rate", (F.col("before") + F.col("rank") + F.col("k")).alias("place"), F.when(F.col("size") > 0, at(F.col("k")) - at(F.col("k") - 1)).otherwise(0).alias("copies")))
+    return settled(taken)
+
+
+def settled(taken: DataFrame, most: int = 4) -> DataFrame:
+    """Cut copies for up to `most` documents a source, those of the most room, so that its words meet its target. Candidates
+    are one document by (source, size, copies), so a small table decides."""
+    kinds = taken.groupBy("source", "size", "copies").agg(F.count(F.lit(1)).alias("n"), F.min("place").alias("place"), F.first("target").alias("target"))
+    off = kinds.groupBy("source").agg((F.round(F.first("target")).cast("bigint") - F.sum(F.col("n") * F.col("size") * F.col("copies"))).alias("off")).where("off <> 0")
+    room = F.when(F.col("off") > 0, (2 - F.col("copies")) * F.col("size")).otherwise(F.col("copies") * F.col("size"))
+    order = W.partitionBy("source").orderBy(F.col("room").desc(), "place")
+    spent = F.coalesce(F.sum("room").over(order.rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
+    give = F.signum("off") * F.greatest(F.lit(0), F.least(F.col("room"), F.abs("off") - F.col("spent")))
+    chosen = (
+        kinds.join(off.withColumnRenamed("source", "_k"), F.col("source").eqNullSafe(F.col("_k")))
+        .withColumn("room", room).withColumn("rank", F.row_number().over(order)).withColumn("spent", spent)
+        .where(F.col("rank") <= most).select(F.col("source").alias("_o"), F.col("place").alias("_p"), give.cast("bigint").alias("change"))
+    )
+    words = (F.col("copies") * F.col("size") + F.coalesce("change", F.lit(0))).cast("bigint")
+    out = taken.join(chosen, F.col("source").eqNullSafe(F.col("_o")) & (F.col("place") == F.col("_p")), "left").withColumn("taken", words)
+    whole = F.when(F.col("size") > 0, F.floor(F.col("taken") / F.col("size"))).otherwise(F.lit(0))
+    return out.select("doc_id", "source", "size", "source_size", "target", "rate", "taken", whole.alias("copies"))
 
 
 def digest(docs: DataFrame) -> DataFrame:

@@ -92,22 +92,40 @@ def shared(sizes):
     return target
 
 
+def dual(sizes, target):
+    """The multiplier by bisection."""
+    low, high = -50.0, 50.0
+    rate = lambda m: np.exp(np.minimum(np.log(2.0), m * sizes))
+    for _ in range(300):
+        mid = (low + high) / 2
+        low, high = (mid, high) if (sizes * rate(mid)).sum() < target else (low, mid)
+    return rate((low + high) / 2)
+
+
 def test_mixing(spark):
     rng, rows = random.Random(9), documents(200)
-    rows += [(7000, "one two three", "en", "lonely"), (7001, None, "en", "empty")] + [(8000 + i, prose(rng, 30), "en", "hot") for i in range(400)]
-    got = mixing.mix(frame(spark, rows), cell_rows=40).collect()
-    assert len(got) == len(rows)
+    rows += [(7000, "one two three", "en", "lonely"), (7001, None, "en", "empty")] + [(8000 + i, prose(rng, rng.choice([5, 30, 90])), "en", "hot") for i in range(400)]
+    rows += [(None, "the same row again and again", "en", "hot")] * 90 + [(8000, "the same row again and again", "en", "hot")] * 30
+    got = mixing.mix(frame(spark, rows), cell_rows=40, chunk=7).collect()
+    size = lambda r: len(WORD.findall(r[1] or ""))
+    assert Counter((r.doc_id, r.source, r.size) for r in got) == Counter((r[0], r[3], size(r)) for r in rows)
     sizes = defaultdict(int)
     for r in rows:
-        sizes[r[3]] += len(WORD.findall(r[1] or ""))
+        sizes[r[3]] += size(r)
     target, taken = shared(sizes), defaultdict(int)
     for r in got:
         assert 0 <= r.taken <= 2 * r.size and r.source_size == sizes[r.source] and math.isclose(r.target, target[r.source], rel_tol=1e-9, abs_tol=1e-9)
         taken[r.source] += r.taken
     for s, t in target.items():
         assert abs(taken[s] - t) <= 1, s
+        own = [r for r in got if r.source == s and r.size]
+        if own and t < 2 * sizes[s]:  # rates of the convex dual, found by bisection
+            want = dual(np.array([r.size for r in own], float), t)
+            assert np.abs(np.array([r.rate for r in own]) - want).max() < 1e-6
+    assert len({round(r.rate, 6) for r in got if r.source == "hot"}) > 3
     cut = sum(r.size > 0 and r.taken % r.size > 0 for r in got)
-    assert cut <= 3 * len(target)
-    again = mixing.mix(frame(spark, rows[::-1]), cell_rows=40).collect()
+    assert cut <= 4 * len(target)
+    again = mixing.mix(frame(spark, rows[::-1]).repartition(5), cell_rows=40).collect()
     assert Counter((r.doc_id, r.source, r.size, r.taken) for r in again) == Counter((r.doc_id, r.source, r.size, r.taken) for r in got)
     assert mixing.mix(frame(spark, rows).limit(0)).count() == 0
+    assert [r.taken for r in mixing.mix(frame(spark, [(1, None, "en", "a"), (2, "", "en", "b")])).collect()] == [0, 0]
