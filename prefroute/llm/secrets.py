@@ -4,12 +4,15 @@ Base kinds are the patterns of assignments, access keys and hexadecimal strings.
 random: two first-order character Markov models, one of random strings and one of ordinary identifiers, give a
 log-likelihood ratio, and a token counts as `random` where the ratio is high in all and per character.
 
-Training samples: ordinary identifiers are the words of labelled good documents, at most `max_docs` of them in
-order of a hash (a documented bound); random strings are digests in hexadecimal and base 64, and the values that
-the base patterns find in the same documents. Only 128 x 128 counts come to the driver.
+Training samples are documents with a quality label, at most `max_docs` of them in order of a hash (a documented bound):
+random strings are the values that the base patterns find in them, ordinary identifiers the other words of the good
+ones. The random model is half the counts and half even over the characters of a token, so that alphabets the sample
+lacks are not ruled out; the ordinary model falls back on its single characters, and a tenth of it is even, so that a
+character it has not seen decides little. Only 128 x 128 counts come to the driver.
 
 Defined results: null text is empty; null doc_id stays null; repeated rows give one result row each; labels with
-null columns are left out; with no labelled document the ordinary model is flat.
+null columns are left out; with no labelled good document no token counts as random, and with
+no labelled random string that model is even.
 """
 
 from __future__ import annotations
@@ -26,27 +29,39 @@ ASSIGN = r"""(?i:(password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']
 ACCESS = r"AKIA[A-Z0-9]{12,}"
 HEX = r"[0-9a-f]{32,}"
 BASE_KINDS = ("assign", "access", "hex")
-CANDIDATE = r"(?<![A-Za-z0-9+/_=-])(?=[A-Za-z+/_=-]*[0-9])[A-Za-z0-9+/_=-]{20,}"
+CANDIDATE = r"(?<![A-Za-z0-9+/_=-])[A-Za-z0-9+/_=-]{16,}"
+TOKEN_CHARS = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-"
 SPAN = "array<struct<start:bigint,rank:int,kind:string,end:bigint,value:string>>"
-LEAST_TOTAL, LEAST_PER_STEP = 8.0, 0.35
+LEAST_TOTAL, LEAST_PER_STEP, LETTERS_PER_STEP = 8.0, 0.35, 1.0  # words run together have letters only, so those need more
+MAX_DOCS = 20_000
+RUN = 256
 
 
-def located(text: Column, kind: str, rank: int, pattern: str, value_group: int = 0, least: int = 0) -> Column:
-    """All matches from left to right with their places: the gaps between matches and their lengths give the starts."""
-    whole, value = F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), F.regexp_extract_all(text, F.lit(pattern), F.lit(value_group))
-    steps = F.zip_with(F.zip_with(F.split(text, pattern, -1), whole, lambda g, m: F.struct(F.char_length(g).alias("gap"), F.char_length(m).alias("size"))), value, lambda s, v: F.struct(s["gap"].alias("gap"), s["size"].alias("size"), v.alias("value")))
-    walked = F.aggregate(
-        F.filter(steps, lambda s: s["value"].isNotNull()),
+def _walked(steps: Column, kind: str, rank: int, least: int) -> Column:
+    """(at, out): where the last match ends, and the matches whose value is long enough, from gaps and matches in order."""
+    end = lambda acc, s: acc["at"] + s["gap"] + F.char_length(s["match"])
+    span = lambda acc, s: F.struct((acc["at"] + s["gap"]).alias("start"), F.lit(rank).alias("rank"), F.lit(kind).alias("kind"), end(acc, s).alias("end"), s["value"].alias("value"))
+    return F.aggregate(
+        steps,
         F.struct(F.lit(0).cast("bigint").alias("at"), F.array().cast(SPAN).alias("out")),
-        lambda acc, s: F.struct(
-            (acc["at"] + s["gap"] + s["size"]).alias("at"),
-            F.when(
-                F.char_length(s["value"]) >= least,
-                F.concat(acc["out"], F.array(F.struct((acc["at"] + s["gap"]).alias("start"), F.lit(rank).alias("rank"), F.lit(kind).alias("kind"), (acc["at"] + s["gap"] + s["size"]).alias("end"), s["value"].alias("value")))),
-            ).otherwise(acc["out"]).alias("out"),
-        ),
-    )["out"]
-    return F.when(text.rlike(pattern), walked).otherwise(F.array().cast(SPAN))
+        lambda acc, s: F.struct(end(acc, s).alias("at"), F.when(F.char_length(s["value"]) >= least, F.concat(acc["out"], F.array(span(acc, s)))).otherwise(acc["out"]).alias("out")),
+    )
+
+
+def located(text: Column, kind: str, rank: int, pattern: str, value_group: int = 0, least: int = 0) -> Column:
+    """All matches from left to right with their places: the gaps between matches and their lengths give the starts. Many
+    matches are walked run by run, so the work stays in proportion to their number."""
+    value = lambda m: F.regexp_extract(m, pattern, value_group) if value_group else m
+    pairs = F.zip_with(F.split(text, pattern, -1), F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), lambda g, m: F.struct(F.char_length(g).alias("gap"), m.alias("match"), F.when(m.isNotNull(), value(m)).alias("value")))
+    steps = F.filter(pairs, lambda s: s["match"].isNotNull())  # the text behind the last match is dropped
+    runs = F.transform(F.sequence(F.lit(0), F.floor((F.size(steps) - 1) / RUN).cast("int")), lambda k: F.slice(steps, k * RUN + 1, RUN))
+    parts = F.transform(runs, lambda r: _walked(r, kind, rank, least))
+    whole = F.aggregate(
+        parts,
+        F.struct(F.lit(0).cast("bigint").alias("at"), F.array().cast(f"array<{SPAN}>").alias("out")),
+        lambda acc, p: F.struct((acc["at"] + p["at"]).alias("at"), F.concat(acc["out"], F.array(F.transform(p["out"], lambda s: s.withField("start", s["start"] + acc["at"]).withField("end", s["end"] + acc["at"])))).alias("out")),
+    )
+    return F.when(text.rlike(pattern), F.flatten(whole["out"])).otherwise(F.array().cast(SPAN))
 
 
 def base_spans(text: Column) -> Column:
@@ -65,59 +80,72 @@ def _steps(words: DataFrame) -> DataFrame:
     )
 
 
-def train(docs: DataFrame, labels: DataFrame, max_docs: int = 4000, n_random: int = 4000, smooth: float = 0.5) -> list[float]:
+def samples(docs: DataFrame, labels: DataFrame, max_docs: int = MAX_DOCS) -> tuple[DataFrame, DataFrame]:
+    """`word`: random strings and ordinary identifiers of labelled documents."""
+    known = labels.where("quality in (0, 1) and doc_id is not null").groupBy("doc_id").agg(F.max("quality").alias("quality"))
+    chosen = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_docs).select(F.col("doc_id").alias("_id"), "quality")
+    sample = docs.select(F.col("doc_id").cast("bigint").alias("_id"), text_of().alias("text")).join(F.broadcast(chosen), "_id")
+    random = sample.where(F.col("text").rlike(f"{ASSIGN}|{ACCESS}|{HEX}")).select(F.explode(base_spans(F.col("text"))).alias("s")).select(F.col("s.value").alias("word"))
+    words = sample.where("quality = 1").select(F.explode(F.split("text", GAP)).alias("word"))
+    plain = words.where((F.char_length("word") >= 6) & ~F.col("word").rlike(f"{ASSIGN}|{ACCESS}|{HEX}"))
+    return random, plain.select(F.explode(F.array("word", F.upper("word"))).alias("word"))  # shouting is ordinary too
+
+
+def train(docs: DataFrame, labels: DataFrame, max_docs: int = MAX_DOCS, even: float = 0.5, strange: float = 0.1, smooth: float = 0.5) -> list[float]:
     """Log-likelihood ratios of random against ordinary for 128 x 128 character steps."""
-    spark = docs.sparkSession
-    chosen = labels.where("quality = 1 and doc_id is not null").select("doc_id").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_docs)
-    sample = docs.select("doc_id", text_of().alias("text")).join(F.broadcast(chosen), "doc_id", "left_semi")
-    values = sample.select(F.explode(base_spans(F.col("text"))).alias("s")).select(F.col("s.value").alias("word"))
-    digest = F.sha2(F.col("id").cast("string"), 256)
-    made = spark.range(n_random).select(F.explode(F.array(digest, F.base64(F.unhex(digest)), F.substring(F.upper(F.base64(F.unhex(digest))), 1, 24))).alias("word"))
-    plain = sample.select(F.explode(F.split("text", GAP)).alias("word")).where(F.char_length("word") >= 6)
-
-    def table(words: DataFrame) -> list[float]:
-        flat = [smooth] * (128 * 128)
+    tables = []
+    for words in samples(docs, labels, max_docs):
+        flat = [0.0] * (128 * 128)
         for step, n in _steps(words).collect():  # 16,384 rows at most
             flat[step] += n
-        out = []
-        for a in range(128):
-            row = flat[a * 128 : a * 128 + 128]
-            total = math.fsum(row)
-            out += [math.log(x / total) for x in row]
-        return out
-
-    random, ordinary = table(made.unionByName(values)), table(plain)
-    return [round(r - o, 6) for r, o in zip(random, ordinary, strict=True)]
-
-
-def spans(text: Column, ratios: list[float]) -> Column:
-    """Base spans and random-looking tokens outside them, by start and kind."""
+        tables.append(flat)
+    random, ordinary = tables
+    if not any(ordinary):
+        return [0.0] * (128 * 128)
+    level = [smooth + math.fsum(ordinary[b::128]) for b in range(128)]
+    total = math.fsum(level)
+    share = lambda b: 1 / len(TOKEN_CHARS) if chr(b) in TOKEN_CHARS else 1e-6
+    out = []
+    for a in range(128):
+        r, o = random[a * 128 : a * 128 + 128], ordinary[a * 128 : a * 128 + 128]
+        nr, no = math.fsum(r), math.fsum(o)
+        kinds = sum(x > 0 for x in o)
+        for b in range(128):
+            p = even * share(b) + (1 - even) * (r[b] / nr if nr else share(b))
+            q = strange * share(b) + (1 - strange) * ((o[b] + kinds * level[b] / total) / (no + kinds) if no else level[b] / total)
+            out.append(round(math.log(p / q), 6))
+    return out
+
+
+def ratio(word: Column, model: Column) -> Column:
+    """Sum of the log-likelihood ratios of a word's steps."""
+    return F.aggregate(
+        F.transform(F.split(word, ""), lambda c: F.ascii(c)),
+        F.struct(F.lit(0).alias("last"), F.lit(0.0).alias("sum")),
+        lambda acc, c: F.struct(c.alias("last"), F.when((acc["last"] > 0) & (c > 0) & (c < 128), acc["sum"] + F.element_at(model, acc["last"] * 128 + c + 1)).otherwise(acc["sum"]).alias("sum")),
+    )["sum"]
+
+
+def looks_random(word: Column, model: Column) -> Column:
+    per_step = F.when(word.rlike("[0-9]"), LEAST_PER_STEP).otherwise(LETTERS_PER_STEP)
+    return ratio(word, model) >= F.greatest(F.lit(LEAST_TOTAL), per_step * (F.char_length(word) - 1))
+
+
+def with_spans(rows: DataFrame, ratios: list[float], text: str = "_text") -> DataFrame:
+    """rows with `_spans`: base spans of a text column, and random-looking tokens outside them, by start and kind."""
     model = F.split(F.lit(",".join(map(str, ratios))), ",").cast("array<double>")
-    base = base_spans(text)
-
-    def ratio(word: Column) -> Column:
-        codes = F.transform(F.split(word, ""), lambda c: F.ascii(c))
-        return F.aggregate(
-            codes,
-            F.struct(F.lit(0).alias("last"), F.lit(0.0).alias("sum")),
-            lambda acc, c: F.struct(c.alias("last"), F.when((acc["last"] > 0) & (c > 0) & (c < 128), acc["sum"] + F.element_at(model, acc["last"] * 128 + c + 1)).otherwise(acc["sum"]).alias("sum")),
-        )["sum"]
-
-    tokens = located(text, "random", 3, CANDIDATE)
-    fresh = F.filter(tokens, lambda t: ~F.exists(base, lambda b: (b["start"] < t["end"]) & (t["start"] < b["end"])))
-    judged = F.filter(fresh, lambda t: ratio(t["value"]) >= F.greatest(F.lit(LEAST_TOTAL), LEAST_PER_STEP * (F.char_length(t["value"]) - 1)))
-    return F.array_sort(F.concat(base, F.when(text.rlike(CANDIDATE), judged).otherwise(F.array().cast(SPAN))))
+    found = rows.withColumns({"_base": base_spans(F.col(text)), "_tokens": F.filter(located(F.col(text), "random", 3, CANDIDATE), lambda t: looks_random(t["value"], model))})
+    fresh = F.filter("_tokens", lambda t: ~F.exists("_base", lambda b: (b["start"] < t["end"]) & (t["start"] < b["end"])))
+    return found.withColumn("_spans", F.array_sort(F.concat("_base", fresh))).drop("_base", "_tokens")
 
 
 def secret_spans(docs: DataFrame, labels: DataFrame, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    ratios = train(docs, labels)
-    return docs.select(*keep, text_of().alias("_text")).select(*keep, spans(F.col("_text"), ratios).alias("spans"))
+    return with_spans(docs.select(*keep, text_of().alias("_text")), train(docs, labels)).select(*keep, F.col("_spans").alias("spans"))
 
 
 def redact(docs: DataFrame, labels: DataFrame, mark: str = "<secret>") -> DataFrame:
     """The rows with each secret in `text` replaced by a mark; overlapping spans are merged from the left; null texts stay null."""
-    ratios = train(docs, labels)
-    found = whole_rows(docs, "text", F.when(F.col("text").rlike(f"{ASSIGN}|{ACCESS}|{HEX}|{CANDIDATE}"), spans(F.col("text"), ratios)).alias("_spans"))
+    found = with_spans(whole_rows(docs, "text"), train(docs, labels), "text")
     cut = F.aggregate(
         "_spans",
         F.struct(F.lit(0).cast("bigint").alias("at"), F.array().cast("array<string>").alias("out")),

@@ -106,3 +106,24 @@ def test_secret_redaction(spark, secret_rows):
                 at = max(at, b)
             assert rows[doc] == "".join([*out, text[at:]])
     assert rows[5] is None and rows[2000].count("<secret>") == 1
+
+
+def test_models_come_from_labelled_samples(spark):
+    rng = random.Random(5)
+    key = lambda n: noise(rng, "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789", n)
+    rows = [(i, prose(rng, 60) + (f" secret={key(24)} and {noise(rng, '0123456789abcdef', 40)}" if i % 3 == 0 else ""), "en", "a") for i in range(150)]
+    hidden = [(500 + i, prose(rng, 30) + " " + key(rng.randint(18, 40)) + " " + prose(rng, 30), "en", "a") for i in range(100)]
+    plain = [(700 + i, prose(rng, 30) + " " + prose(rng, 12, False).replace(" ", "-") + " " + prose(rng, 8, False).replace(" ", ""), "en", "a") for i in range(100)]
+    marks = spark.createDataFrame([(i, 1, 0) for i in range(150)], "doc_id bigint, quality int, toxic int")
+    words = [{r.word for r in s.collect()} for s in secrets.samples(frame(spark, rows + hidden), marks)]
+    assert len(words[0]) == 100 and not words[0] & words[1] and all(len(w) >= 6 for w in words[1])
+    found = {r.doc_id: len(r.spans) for r in secrets.secret_spans(frame(spark, rows + hidden + plain), marks).collect()}
+    assert sum(found[500 + i] for i in range(100)) >= 95 and sum(found[700 + i] for i in range(100)) <= 2
+    assert sum(found[i] for i in range(150)) == 100
+    assert secrets.train(frame(spark, rows), marks.limit(0)) == [0.0] * (128 * 128)
+
+
+def test_a_text_with_many_secrets(spark):
+    text = " ".join(f"token={i:08d}" for i in range(30_000))
+    got = secrets.secret_spans(frame(spark, [(1, text, "en", "a")]), labelled(spark, [])).first().spans
+    assert [(s.start, s.end) for s in got] == [(15 * i, 15 * i + 14) for i in range(30_000)]
