@@ -29,10 +29,10 @@ ASSIGN = r"""(?i:(password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']
 ACCESS = r"AKIA[A-Z0-9]{12,}"
 HEX = r"[0-9a-f]{32,}"
 BASE_KINDS = ("assign", "access", "hex")
-CANDIDATE = r"(?<![A-Za-z0-9+/_=-])[A-Za-z0-9+/_=-]{16,}"
+CANDIDATE = r"(?<![A-Za-z0-9+/_-])[A-Za-z0-9+/_-]{16,}={0,2}"
 TOKEN_CHARS = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-"
 SPAN = "array<struct<start:bigint,rank:int,kind:string,end:bigint,value:string>>"
-LEAST_TOTAL, LEAST_PER_STEP, LETTERS_PER_STEP = 8.0, 0.35, 1.0  # words run together have letters only, so those need more
+LEAST_TOTAL, LEAST_PER_STEP, LETTERS_PER_STEP = 8.0, 0.35, 1.25  # words run together have letters only, so those need more
 MAX_DOCS = 20_000
 RUN = 256
 
