@@ -38,11 +38,13 @@ def item_similarity(ub: DataFrame, sim: str = "cosine", min_sim: float = 0.0, to
     return s
 
 
-def item_cf(ub: DataFrame, **options) -> DataFrame:
-    """uid, bid, f: observed counts, and similarity-weighted means of a user's counts where a behaviour is unseen."""
+def item_cf(ub: DataFrame, seeds: DataFrame | None = None, **options) -> DataFrame:
+    """uid, bid, f: observed counts, and similarity-weighted means of a user's counts where a behaviour is unseen. seeds
+    (uid): only their rows, which need the similarities of all users."""
     s = item_similarity(ub, **options)
-    guess = ub.select("uid", F.col("bid").alias("b2"), "f").join(s, "b2").groupBy("uid", F.col("b1").alias("bid")).agg((F.sum(F.col("sim") * F.col("f")) / F.sum("sim")).alias("f"))
-    return ub.select("uid", "bid", "f").unionByName(guess.join(ub, ["uid", "bid"], "left_anti"))
+    own = ub if seeds is None else ub.join(seeds, "uid", "left_semi")
+    guess = own.select("uid", F.col("bid").alias("b2"), "f").join(s, "b2").groupBy("uid", F.col("b1").alias("bid")).agg((F.sum(F.col("sim") * F.col("f")) / F.sum("sim")).alias("f"))
+    return own.select("uid", "bid", "f").unionByName(guess.join(own, ["uid", "bid"], "left_anti"))
 
 
 def mf(ub: DataFrame, rank: int = 30, max_iter: int = 10, reg: float = 0.1, implicit: bool = False, alpha_conf: float = 1.0, nonnegative: bool = True, seed: int = 42):

@@ -17,13 +17,22 @@ from pyspark.sql import functions as F
 
 from prefroute.session import materialise
 
-MAX_NNZ, MAX_USERS = 20_000_000, 2000
+MAX_NNZ, MAX_USERS = 4_000_000, 2000
 
 
 class DivergenceError(ValueError):
     pass
 
 
+class NotConverged(RuntimeError):
+    """The walk still changed by more than eps after its last allowed iteration."""
+
+
+def _settled(deltas: list[float], eps: float | None, max_iter: int) -> None:
+    if eps is not None and not (deltas and deltas[-1] < eps):
+        raise NotConverged(f"change {deltas[-1] if deltas else math.nan:.3g} >= {eps} after {max_iter} iterations")
+
+
 @dataclass
 class RWRResult:
     scores: DataFrame  # uid, bid, score
@@ -50,33 +59,34 @@ def walks(ub: DataFrame, norm: str = "shared") -> DataFrame:
     raise ValueError(norm)
 
 
-def spectral_guard(ub: DataFrame, c: float, norm: str = "shared", steps: int = 30) -> dict:
-    """bound (from the largest column sum), sigma (by power iteration, where the bound does not settle it), ok."""
+def spectral_guard(ub: DataFrame, c: float, norm: str = "shared", steps: int = 60) -> dict:
+    """max_col_sum, bound (from it), low and high (of sigma, where the bound does not settle it), ok.
+
+    Power iteration on N'N: the largest ratio of a step bounds sigma squared from above for any positive vector, the
+    Rayleigh quotient from below; ok needs a proof from above."""
     if norm != "shared":
-        return {"bound": 1 - c, "sigma": 1.0, "ok": True}
+        return {"max_col_sum": None, "bound": 1 - c, "low": None, "high": 1.0, "ok": True}
     n = row_normalize(ub)
     most = n.groupBy("bid").agg(F.sum("w").alias("s")).agg(F.max("s")).first()[0] or 0.0
-    bound, sigma = (1 - c) * math.sqrt(most), None
+    bound, low, high = (1 - c) * math.sqrt(most), 0.0, math.sqrt(most)
     if bound >= 1:
         n = materialise(n)
-        x = n.select("bid").distinct().withColumn("x", F.lit(1.0))
-        before = 0.0
+        x = materialise(n.select("bid").distinct().withColumn("x", F.lit(1.0)))
         for _ in range(steps):
             y = n.join(x, "bid").groupBy("uid").agg(F.sum(F.col("w") * F.col("x")).alias("y"))
-            z = materialise(n.join(y, "uid").groupBy("bid").agg(F.sum(F.col("w") * F.col("y")).alias("x")))
-            size = math.sqrt(z.agg(F.sum(F.col("x") * F.col("x"))).first()[0])
-            x = z.withColumn("x", F.col("x") / size)
-            sigma = math.sqrt(size)
-            if abs(sigma - before) < 1e-4 * sigma and before:
+            z = materialise(n.join(y, "uid").groupBy("bid").agg(F.sum(F.col("w") * F.col("y")).alias("z")).join(x, "bid"))
+            r = z.agg(F.max(F.col("z") / F.col("x")).alias("most"), (F.sum(F.col("z") * F.col("x")) / F.sum(F.col("x") * F.col("x"))).alias("mean"), F.max("z").alias("size")).first()
+            low, high = max(low, math.sqrt(r.mean)), min(high, math.sqrt(r.most))
+            if (1 - c) * high < 1 or (1 - c) * low >= 1:
                 break
-            before = sigma
-    return {"bound": bound, "sigma": sigma, "ok": bound < 1 or (1 - c) * sigma < 1}
+            x = z.select("bid", (F.col("z") / r.size).alias("x"))
+    return {"max_col_sum": most, "bound": bound, "low": low, "high": high, "ok": (1 - c) * high < 1}
 
 
 def guard(ub: DataFrame, c: float, norm: str) -> None:
     got = spectral_guard(ub, c, norm)
     if not got["ok"]:
-        raise DivergenceError(f"(1-c)*sigma = {(1 - c) * got['sigma']:.3f} >= 1: take norm='two_sided' or a larger c")
+        raise DivergenceError(f"(1-c)*sigma is not proved under 1, but only under {(1 - c) * got['high']:.3f}: take norm='two_sided' or a larger c")
 
 
 def expected_iterations(c: float, eps: float) -> int:
@@ -121,6 +131,7 @@ def rwr_full(ub: DataFrame, c: float, eps: float | None = 5e-10, max_iter: int =
         r = new
         if eps is not None and deltas[-1] < eps:
             break
+    _settled(deltas, eps, max_iter)
     return RWRResult(r.where((F.col("i") < n) & (F.col("j") >= n)).select(F.col("i").alias("uid"), (F.col("j") - n).alias("bid"), F.col("x").alias("score")), len(deltas), deltas)
 
 
@@ -147,45 +158,83 @@ def _pair(ub, c, eps, max_iter, norm, metric, seeds, prune) -> RWRResult:
         x, y = nx, ny
         if eps is not None and deltas[-1] < eps:
             break
+    _settled(deltas, eps, max_iter)
     return RWRResult(x.select(F.col("seed").alias("uid"), "bid", F.col("x").alias("score")), len(deltas), deltas)
 
 
 class Blocks:
-    """The walk in arrays, sorted for sums by behaviour and by user."""
+    """The matrix and its walk in arrays, sorted for sums by behaviour and by user, and cut so that a piece stays in cache."""
+
+    PIECE = 8192
 
-    def __init__(self, uid, bid, w, p):
-        self.users, self.behaviors = int(uid.max()) + 1, int(bid.max()) + 1
-        b = np.lexsort((uid, bid))
-        self.to_b = (uid[b], w[b].astype(np.float64), *np.unique(bid[b], return_index=True))
+    def __init__(self, uid: np.ndarray, bid: np.ndarray, f: np.ndarray, norm: str):
+        self.users, self.behaviors = int(uid.max(initial=-1)) + 1, int(bid.max(initial=-1)) + 1
         u = np.lexsort((bid, uid))
-        self.to_u = (bid[u], p[u].astype(np.float64), *np.unique(uid[u], return_index=True))
+        self.uid, self.bid, self.f = uid[u], bid[u], f[u]
+        self.own = np.searchsorted(self.uid, np.arange(self.users + 1))  # a user's entries
+        self.total = np.bincount(self.uid, self.f, self.users)
+        w, p = self._walk(norm)
+        self.to_u = self._pieces(self.bid, p, self.uid)
+        b = np.lexsort((self.uid, self.bid))
+        self.to_b = self._pieces(self.uid[b], w[b], self.bid[b])
+
+    def _walk(self, norm: str) -> tuple[np.ndarray, np.ndarray]:
+        w = self.f / self.total[self.uid]
+        if norm == "shared":
+            return w, w
+        column = np.bincount(self.bid, self.f, self.behaviors)[self.bid]
+        if norm == "two_sided":
+            return w, self.f / column
+        if norm == "symmetric":
+            w = self.f / np.sqrt(self.total[self.uid] * column)
+            return w, w
+        raise ValueError(norm)
+
+    def _pieces(self, source, weight, target) -> list[tuple]:
+        ids, starts = np.unique(target, return_index=True)
+        cuts = np.unique(np.searchsorted(starts, np.arange(0, len(target) + self.PIECE, self.PIECE)).clip(0, len(ids)))
+        ends = np.append(starts, len(target))
+        out = []
+        for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
+            low, high = ends[a], ends[b]
+            out.append((source[low:high], weight[low:high, None], ids[a:b], starts[a:b] - low))
+        return out
 
     @staticmethod
-    def spread(rows, source, weight, ids, starts, size):
+    def spread(rows, pieces, size):
         out = np.zeros((size, rows.shape[1]))
-        if len(ids):
-            out[ids] = np.add.reduceat(rows[source] * weight[:, None], starts, axis=0)
+        for source, weight, ids, starts in pieces:
+            out[ids] = np.add.reduceat(rows[source] * weight, starts, axis=0)
         return out
 
     def run(self, seeds, c, eps, max_iter):
-        y = np.zeros((self.users, len(seeds)))
-        y[seeds, np.arange(len(seeds))] = 1
-        start, x, steps, delta = y.copy(), np.zeros((self.behaviors, len(seeds))), 0, math.inf
-        while steps < max_iter and (eps is None or delta >= eps):
-            nx = (1 - c) * self.spread(y, *self.to_b, self.behaviors)
-            ny = (1 - c) * self.spread(x, *self.to_u, self.users) + c * start
+        """Scores (behaviours x seeds), iterations, last change. An iterate of the behaviours follows from the users' one
+        before it alone, so only every other iterate of either is made: the last one is that of all iterations."""
+        start = np.zeros((self.users, len(seeds)))
+        start[seeds, np.arange(len(seeds))] = 1
+        y = start if eps is not None or max_iter % 2 else c * start
+        steps = 1 if eps is not None or max_iter % 2 else 2
+        x, delta = (1 - c) * self.spread(y, self.to_b, self.behaviors), math.inf
+        while steps + 2 <= max_iter and (eps is None or delta >= eps):
+            ny = (1 - c) * self.spread(x, self.to_u, self.users) + c * start
+            nx = (1 - c) * self.spread(ny, self.to_b, self.behaviors)
             delta = max(np.abs(nx - x).max(initial=0), np.abs(ny - y).max(initial=0))
-            x, y, steps = nx, ny, steps + 1
+            x, y, steps = nx, ny, steps + 2
+        _settled([delta], eps, max_iter)
         return x, steps, delta
 
 
+def fits(ub: DataFrame) -> bool:
+    """Whether the matrix may be broadcast."""
+    return ub.limit(MAX_NNZ + 1).count() <= MAX_NNZ
+
+
 def _blocks(ub: DataFrame, norm: str) -> Blocks:
     """The walk on the driver, after a check of its size."""
-    nnz = ub.count()
-    if nnz > MAX_NNZ:
-        raise ValueError(f"{nnz} entries: too many to broadcast, take form='pair'")
-    pdf = walks(ub, norm).toPandas()
-    return Blocks(pdf.uid.to_numpy(), pdf.bid.to_numpy(), pdf.w.to_numpy(), pdf.p.to_numpy())
+    if not fits(ub):
+        raise ValueError(f"over {MAX_NNZ} entries: too many to broadcast, take form='pair'")
+    t = ub.select(F.col("uid").cast("bigint"), F.col("bid").cast("bigint"), F.col("f").cast("double")).toArrow()
+    return Blocks(*(t.column(k).to_numpy() for k in range(3)), norm)
 
 
 def _kernel(ub, c, eps, max_iter, norm, seeds, batch=24) -> RWRResult:
@@ -213,10 +262,7 @@ def _user_solve(ub, c, norm) -> RWRResult:
     if g.users > MAX_USERS:
         raise ValueError(f"{g.users} users: too many for a solve on the driver")
     n, p = np.zeros((g.users, g.behaviors)), np.zeros((g.behaviors, g.users))
-    uid, w, bid, starts = g.to_b
-    n[uid, np.repeat(bid, np.diff(np.append(starts, len(uid))))] = w
-    b, back, u, starts = g.to_u
-    p[b, np.repeat(u, np.diff(np.append(starts, len(b))))] = back
+    n[g.uid, g.bid], p[g.bid, g.uid] = g._walk(norm)
     x = (1 - c) * c * np.linalg.solve(np.eye(g.users) - (1 - c) ** 2 * n @ p, n)
     i, j = np.nonzero(x)
     spark = ub.sparkSession
@@ -236,16 +282,20 @@ def _gram(ub, c, eps, max_iter, norm, metric) -> RWRResult:
         x = new
         if eps is not None and deltas[-1] < eps:
             break
+    _settled(deltas, eps, max_iter)
     return RWRResult(x.withColumnRenamed("x", "score"), len(deltas), deltas)
 
 
 def rwr_bipartite(ub: DataFrame, c: float = 0.5, eps: float | None = 5e-10, form: str = "pair", norm: str = "shared", seeds: DataFrame | None = None, max_iter: int = 500, metric: str = "max", prune: float | None = None, top_k: int | None = None) -> RWRResult:
     """User-behaviour scores without the two empty blocks. seeds (uid) asks for some users' rows only, which is exact.
 
-    form: "pair" (DataFrames), "kernel" (broadcast of the walk, size checked), "behavior_gram", "user_solve". prune drops
-    what lies under it in each step; the scores are then at most prune * entries * (1-c)/c too small. top_k keeps the best per user.
+    form: "pair" (DataFrames), "kernel" (broadcast of the walk, size checked), "auto" (kernel where the matrix may be
+    broadcast, else pair), "behavior_gram", "user_solve" (both make all rows; seeds are picked at the end). prune drops what
+    lies under it in each step; see prune_residual. top_k keeps the best per user. A walk that has not settled raises NotConverged.
     """
     guard(ub, c, norm)
+    if form == "auto":
+        form = "kernel" if not prune and metric == "max" and fits(ub) else "pair"
     if form == "pair":
         out = _pair(ub, c, eps, max_iter, norm, metric, seeds, prune)
     elif form == "kernel":
@@ -256,6 +306,8 @@ def rwr_bipartite(ub: DataFrame, c: float = 0.5, eps: float | None = 5e-10, form
         out = _user_solve(ub, c, norm)
     else:
         raise ValueError(form)
+    if seeds is not None and form in ("behavior_gram", "user_solve"):
+        out.scores = out.scores.join(seeds.select("uid"), "uid", "left_semi")
     if top_k:
         from pyspark.sql import Window as W
 
@@ -263,6 +315,15 @@ def rwr_bipartite(ub: DataFrame, c: float = 0.5, eps: float | None = 5e-10, form
     return out
 
 
+def prune_residual(prune: float, behaviors: int, users: int, c: float, sigma: float = 1.0) -> float:
+    """The most a score can be too small by when each step drops entries under `prune`: a step loses prune * sqrt(entries) at
+    most, and later steps shrink it by (1-c) * sigma each."""
+    q = (1 - c) * sigma
+    if q >= 1:
+        raise DivergenceError("the walk does not shrink what is lost")
+    return prune * math.sqrt(behaviors + users) / (1 - q)
+
+
 def scores_to_counts(scores: DataFrame, ub: DataFrame, fill: str = "missing", scale: str = "row_total") -> DataFrame:
     """uid, bid, f. fill="missing" keeps observed counts; scale "row_total" multiplies by the user's total count,
     "calibrated" by observed over scored on the user's seen pairs, "raw" by one."""

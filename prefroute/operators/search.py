@@ -8,13 +8,16 @@ from __future__ import annotations
 import heapq
 import itertools
 import math
+from collections.abc import Callable, Iterable
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 MAX_SEGMENTS = 2_000_000
 ANSWER = "qid bigint, cost double, prob double, n_seg int, length_m double, path array<int>"
+COLUMNS = ["qid", "cost", "prob", "n_seg", "length_m", "path"]
 
 
 class Roads:
@@ -26,11 +29,20 @@ class Roads:
         for seg, start, *_ in sorted(rows):
             self.out.setdefault(start, []).append(seg)
         self.u_turn = u_turn
+        self.background: dict[int, list[tuple[int, float]]] = {}
 
     def successors(self, seg: int) -> list[int]:
         start, end, _ = self.ends[seg]
         return [s for s in self.out.get(end, ()) if self.u_turn or self.ends[s][1] != start]
 
+    def uniform(self, seg: int) -> list[tuple[int, float]]:
+        """Costs behind a segment from which nothing was observed: the same for every user, so they are kept."""
+        got = self.background.get(seg)
+        if got is None:
+            after = self.successors(seg)
+            got = self.background[seg] = [(s, math.log(len(after))) for s in after]
+        return got
+
 
 def ship(segments: DataFrame, u_turn: bool = True):
     """The network, broadcast after a check of its size; larger networks take relax_frontier."""
@@ -41,79 +53,161 @@ def ship(segments: DataFrame, u_turn: bool = True):
     return segments.sparkSession.sparkContext.broadcast(Roads(rows, u_turn))
 
 
+def near(df: DataFrame) -> DataFrame:
+    """df with a broadcast hint where it is a network's size at most, and without one beyond."""
+    return F.broadcast(df) if df.limit(MAX_SEGMENTS + 1).count() <= MAX_SEGMENTS else df
+
+
+class Label:
+    """A way to a segment: its last segment and the label before. Ways are only spelled out to break ties and at the end."""
+
+    __slots__ = ("back", "cost", "seg")
+
+    def __init__(self, seg: int, cost: float, back: Label | None):
+        self.seg, self.cost, self.back = seg, cost, back
+
+    def path(self) -> list[int]:
+        out, at = [], self
+        while at is not None:
+            out.append(at.seg)
+            at = at.back
+        return out[::-1]
+
+    def holds(self, seg: int) -> bool:
+        at = self
+        while at is not None and at.seg != seg:
+            at = at.back
+        return at is not None
+
+    def __lt__(self, other: Label) -> bool:
+        return self.path() < other.path()
+
+
 def best_paths(roads: Roads, o: int, targets: set[int], first_cost, next_costs, k: int = 1, bound=None) -> dict[int, list[tuple[float, tuple[int, ...]]]]:
     """The k best loop-free paths from vertex o to each target, by uniform-cost search over segments."""
     found: dict[int, list] = {d: [] for d in targets}
     missing, visits = {d for d in targets if d != o}, {}
-    queue = [(round(c + (bound(s) if bound else 0), 9), 1, (s,), c) for s, c in first_cost(o)]
-    heapq.heapify(queue)
+    queue: list[tuple[float, int, Label]] = []
+    best: dict[int, tuple[float, int]] = {}
+
+    def put(seg, cost, n, back):
+        key = (round(cost + bound(seg) if bound else cost, 9), n)
+        if k == 1:
+            was = best.get(seg)
+            if was is not None and was < key:
+                return
+            best[seg] = key
+        heapq.heappush(queue, (*key, Label(seg, cost, back)))
+
+    for s, c in first_cost(o):
+        put(s, c, 1, None)
     while queue and missing:
-        _, n, path, cost = heapq.heappop(queue)
-        seg = path[-1]
+        _, n, label = heapq.heappop(queue)
+        seg, cost = label.seg, label.cost
         if visits.get(seg, 0) >= k:
             continue
         visits[seg] = visits.get(seg, 0) + 1
         v = roads.ends[seg][1]
-        if v in missing and not any(p == path for _, p in found[v]):
-            found[v].append((cost, path))
+        if v in missing:
+            found[v].append((cost, tuple(label.path())))
             if len(found[v]) >= k:
                 missing.discard(v)
         for s, c in next_costs(seg):
-            if visits.get(s, 0) < k and (k == 1 or s not in path):
-                heapq.heappush(queue, (round(cost + c + (bound(s) if bound else 0), 9), n + 1, path + (s,), cost + c))
+            if visits.get(s, 0) < k and (k == 1 or not label.holds(s)):
+                put(s, cost + c, n + 1, label)
     return found
 
 
-def dijkstra_batch(fhat: DataFrame, segments: DataFrame, queries: DataFrame, alpha: float, k: int = 1, u_turn: bool = True) -> DataFrame:
-    """Most probable routes of queries (qid, user, o, d, t). A task gets the counts of one user and interval and its queries;
-    the uniform background of unseen behaviours comes from the broadcast network, so only observed counts travel."""
+class Preferences:
+    """Costs of one user in one interval, from observed or estimated counts; what has no count shares the background."""
+
+    def __init__(self, net: Roads, alpha: float, kind: Iterable[str], a: Iterable[int], b: Iterable[int], f: Iterable[float]):
+        self.net, self.alpha = net, alpha
+        self.appear: dict[int, float] = {}
+        self.moves: dict[int, dict[int, float]] = {}
+        for k, x, y, n in zip(kind, a, b, f, strict=True):
+            if k == "A":
+                self.appear[x] = n
+            else:
+                self.moves.setdefault(x, {})[y] = n
+        self.memo: dict[int, list] = {}
+
+    def _costs(self, options, seen):
+        total = sum(seen.get(s, 0.0) for s in options) + self.alpha * len(options)
+        return [(s, -math.log((seen.get(s, 0.0) + self.alpha) / total)) for s in options]
+
+    def first(self, o: int):
+        return self._costs(self.net.out.get(o, []), self.appear)
+
+    def following(self, seg: int):
+        got = self.memo.get(seg)
+        if got is None:
+            seen = self.moves.get(seg)
+            got = self.memo[seg] = self._costs(self.net.successors(seg), seen) if seen else self.net.uniform(seg)
+        return got
+
+
+def answers(net: Roads, prefer: Preferences, asked: dict[tuple[int, int], list[int]], k: int) -> list[tuple]:
+    """Rows for asked (o, d): qids; one search serves all destinations of an origin."""
+    rows, by_origin = [], {}
+    for o, d in asked:
+        by_origin.setdefault(o, set()).add(d)
+    found = {o: best_paths(net, o, goals, prefer.first, prefer.following, k) for o, goals in by_origin.items()}
+    for (o, d), qids in asked.items():
+        if d == o:
+            told = [(0.0, 1.0, 0, 0.0, [])]
+        else:
+            told = [(cost, math.exp(-cost), len(path), sum(net.ends[s][2] for s in path), list(path)) for cost, path in found[o][d]] or [(None,) * 5]
+        rows += [(qid, *t) for qid in qids for t in told]
+    return rows
+
+
+def grouped(q: pd.DataFrame) -> dict[tuple, dict[tuple[int, int], list[int]]]:
+    """Queries as (user, t): (o, d): qids."""
+    out: dict[tuple, dict] = {}
+    for qid, user, t, o, d in zip(q.qid.tolist(), q.user.tolist(), q.t.tolist(), q.o.tolist(), q.d.tolist(), strict=True):
+        out.setdefault((user, t), {}).setdefault((o, d), []).append(qid)
+    return out
+
+
+def dijkstra_batch(fhat: DataFrame, segments: DataFrame, queries: DataFrame, alpha: float, k: int = 1, u_turn: bool = True, per_task: int = 256) -> DataFrame:
+    """Most probable routes of queries (qid, user, o, d, t). A task gets some (user, interval, origin) with their queries and
+    counts; the uniform background of unseen behaviours comes from the broadcast network, so only counts travel."""
+    from prefroute.session import materialise
+
     roads = ship(segments, u_turn)
+    asked = materialise(queries.select("qid", "user", "t", "o", "d"))
+    searches = asked.select("user", "t", "o").distinct()
+    tasks = max(1, math.ceil(searches.count() / per_task))
+    bucket = F.pmod(F.xxhash64("user", "t", "o"), F.lit(tasks)).cast("int").alias("bucket")
 
     def solve(q: pd.DataFrame, f: pd.DataFrame) -> pd.DataFrame:
-        net = roads.value
-        appear = dict(zip(f.a[f.kind == "A"], f.f[f.kind == "A"], strict=True))
-        moves: dict[int, dict[int, float]] = {}
-        for a, b, x in zip(f.a[f.kind == "T"], f.b[f.kind == "T"], f.f[f.kind == "T"], strict=True):
-            moves.setdefault(int(a), {})[int(b)] = x
-
-        def costs(options, seen):
-            total = sum(seen.get(s, 0.0) for s in options) + alpha * len(options)
-            return [(s, -math.log((seen.get(s, 0.0) + alpha) / total)) for s in options]
-
-        memo: dict[int, list] = {}
-
-        def following(seg):
-            if seg not in memo:
-                memo[seg] = costs(net.successors(seg), moves.get(seg, {}))
-            return memo[seg]
-
-        rows = []
-        for o, group in q.groupby("o"):
-            found = best_paths(net, int(o), set(map(int, group.d)), lambda v: costs(net.out.get(v, []), appear), following, k)
-            for qid, d in zip(group.qid, group.d, strict=True):
-                if d == o:
-                    rows.append((qid, 0.0, 1.0, 0, 0.0, []))
-                for cost, path in found[int(d)]:
-                    rows.append((qid, cost, math.exp(-cost), len(path), sum(net.ends[s][2] for s in path), list(path)))
-                if d != o and not found[int(d)]:
-                    rows.append((qid, None, None, None, None, None))
-        return pd.DataFrame(rows, columns=["qid", "cost", "prob", "n_seg", "length_m", "path"])
+        net, rows = roads.value, []
+        own = f.groupby(["user", "t"]).indices if len(f) else {}
+        kind, a, b, n = f.kind.to_numpy(), f.a.fillna(-1).to_numpy().astype(np.int64), f.b.fillna(-1).to_numpy().astype(np.int64), f.f.to_numpy()
+        for key, wanted in grouped(q).items():
+            i = own.get(key, np.zeros(0, np.int64))
+            rows += answers(net, Preferences(net, alpha, kind[i].tolist(), a[i].tolist(), b[i].tolist(), n[i].tolist()), wanted, k)
+        return pd.DataFrame(rows, columns=COLUMNS)
 
-    asked = queries.select("qid", "user", "t", "o", "d").groupBy("user", "t")
-    wanted = fhat.join(queries.select("user", "t").distinct(), ["user", "t"], "left_semi").select("user", "t", "kind", "a", "b", "f")
-    return asked.cogroup(wanted.groupBy("user", "t")).applyInPandas(solve, ANSWER)
+    wanted = fhat.join(searches.select("user", "t", bucket).distinct(), ["user", "t"]).select("user", "t", "kind", "a", "b", "f", "bucket")
+    return asked.withColumn("bucket", bucket).groupBy("bucket").cogroup(wanted.groupBy("bucket")).applyInPandas(solve, ANSWER)
 
 
 def shortest_distance(segments: DataFrame, od: DataFrame, weight: str = "length_m", how: str = "dijkstra", points: DataFrame | None = None) -> DataFrame:
     """o, d, length_m, n_seg, path for each distinct pair. how="astar" is led by straight lines between `points` (v, x_m, y_m)."""
     weighted = segments.select("seg", "start", "end", F.col(weight).alias("length_m"))
     roads = ship(weighted)
-    places = od.sparkSession.sparkContext.broadcast({r.v: (r.x_m, r.y_m) for r in points.toLocalIterator()} if points is not None else None)
+    led = how == "astar" and points is not None
+    if led and points.limit(2 * MAX_SEGMENTS + 1).count() > 2 * MAX_SEGMENTS:
+        raise ValueError("too many points to broadcast")
+    places = od.sparkSession.sparkContext.broadcast({r.v: (r.x_m, r.y_m) for r in points.toLocalIterator()} if led else None)
 
     def solve(pdf: pd.DataFrame) -> pd.DataFrame:
         net, xy, rows = roads.value, places.value, []
-        step = lambda options: [(s, net.ends[s][2]) for s in options]
+        step: Callable = lambda options: [(s, net.ends[s][2]) for s in options]
         memo: dict[int, list] = {}
+        ratio = min(1.0, min((m / max(1e-9, math.dist(xy[a], xy[b])) for a, b, m in net.ends.values()), default=0)) if led else 0
 
         def following(seg):
             if seg not in memo:
@@ -122,14 +216,12 @@ def shortest_distance(segments: DataFrame, od: DataFrame, weight: str = "length_
 
         for o, group in pdf.groupby("o"):
             goals = set(map(int, group.d))
-            batches = [goals] if how != "astar" or xy is None else [{d} for d in goals]
             found = {}
-            for batch in batches:
+            for batch in [{d} for d in goals] if led else [goals]:
                 bound = None
-                if how == "astar" and xy is not None:
+                if led:
                     to = xy[next(iter(batch))]
-                    ratio = min((net.ends[s][2] / max(1e-9, math.dist(xy[net.ends[s][0]], xy[net.ends[s][1]])) for s in net.ends), default=0)
-                    bound = lambda s, to=to, ratio=ratio: min(1.0, ratio) * math.dist(xy[net.ends[s][1]], to)
+                    bound = lambda s, to=to: ratio * math.dist(xy[net.ends[s][1]], to)
                 found |= best_paths(net, int(o), batch, lambda v: step(net.out.get(v, [])), following, 1, bound)
             for d in sorted(goals):
                 if d == o:

@@ -13,9 +13,9 @@ from pyspark.sql import Window as W
 
 from prefroute import network
 from prefroute.estimate.cf import CapacityExceeded
-from prefroute.operators import preprocess
+from prefroute.operators import behavior, preprocess
 from prefroute.plans import evaluate
-from prefroute.plans.recommend import RouteConfig, methods, recommend, steps
+from prefroute.plans.recommend import RouteConfig, methods, recommend, recommend_all, steps
 from prefroute.session import materialise
 
 
@@ -102,15 +102,30 @@ def stops_split(spark: SparkSession, d: str):
     return r.where(~test), q, r.where(test).select(F.col("trip").alias("qid"), "seg").join(q.select("qid"), "qid", "left_semi")
 
 
-def compare(split, segments: DataFrame, cfgs: dict[str, RouteConfig | None]) -> DataFrame:
-    """method, four measures, mean. A method beyond its capacity has null measures."""
+def compare(split, segments: DataFrame, cfgs: dict[str, RouteConfig | None], average: str = "macro") -> DataFrame:
+    """method, four measures, mean. Counts are made once, and settings share walks and estimates. A method beyond its
+    capacity has null measures."""
     routes, queries, truth = (materialise(x) for x in split)
-    out = None
+    freq = materialise(behavior.frequencies(routes))
+    found: dict[str, DataFrame] = {}
+    sharing: dict[tuple, dict[str, RouteConfig]] = {}
     for name, cfg in cfgs.items():
+        if cfg is None:
+            found[name] = recommend(routes, segments, queries, RouteConfig(), "shortest_distance")
+        else:
+            sharing.setdefault((cfg.estimator, cfg.max_pairs), {})[name] = cfg
+    for some in sharing.values():
         try:
-            a = recommend(routes, segments, queries, cfg or RouteConfig(), "preference" if cfg else "shortest_distance")
-            row = evaluate.accuracy_summary(evaluate.route_accuracy(steps(materialise(a)), truth, segments))
+            answered = materialise(recommend_all(freq, segments, queries, some))
+            found |= {name: answered.where(F.col("method") == name).drop("method") for name in some}
         except CapacityExceeded:
+            continue
+    out = None
+    for name in cfgs:
+        if name in found:
+            rec = steps(materialise(found[name]))
+            row = evaluate.accuracy_summary(evaluate.route_accuracy(rec, truth, segments), average, rec, truth, segments)
+        else:
             row = routes.sparkSession.range(1).select(*[F.lit(None).cast("double").alias(m) for m in (*evaluate.MEASURES, "mean")])
         row = row.select(F.lit(name).alias("method"), *[F.round(m, 4).alias(m) for m in (*evaluate.MEASURES, "mean")])
         out = row if out is None else out.unionByName(row)
