@@ -8,6 +8,7 @@ normalised by the square roots of both totals.
 from __future__ import annotations
 
 import math
+import time
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -33,6 +34,17 @@ def _settled(deltas: list[float], eps: float | None, max_iter: int) -> None:
         raise NotConverged(f"change {deltas[-1] if deltas else math.nan:.3g} >= {eps} after {max_iter} iterations")
 
 
+@dataclass(frozen=True)
+class Step:
+    """What one iteration of the pair form did."""
+
+    iteration: int
+    x_rows: int
+    y_rows: int
+    delta: float
+    seconds: float
+
+
 @dataclass
 class RWRResult:
     scores: DataFrame  # uid, bid, score
@@ -135,13 +147,14 @@ def rwr_full(ub: DataFrame, c: float, eps: float | None = 5e-10, max_iter: int =
     return RWRResult(r.where((F.col("i") < n) & (F.col("j") >= n)).select(F.col("i").alias("uid"), (F.col("j") - n).alias("bid"), F.col("x").alias("score")), len(deltas), deltas)
 
 
-def _pair(ub, c, eps, max_iter, norm, metric, seeds, prune) -> RWRResult:
+def _pair(ub, c, eps, max_iter, norm, metric, seeds, prune, log=None) -> RWRResult:
     """X (seed, bid) and Y (seed, uid): next X = (1-c) Y N, next Y = (1-c) X P + c I. Rows of different seeds never mix."""
     e = materialise(walks(ub, norm))
     n, p = e.select("uid", "bid", "w"), e.select("bid", "uid", "p")
     start = (seeds if seeds is not None else ub.select("uid").distinct()).select(F.col("uid").alias("seed"), "uid", F.lit(1.0).alias("x"))
     y, x, deltas = start, None, []
     for _ in range(max_iter):
+        began = time.time()
         nx = y.join(n, "uid").groupBy("seed", "bid").agg(((1 - c) * F.sum(F.col("x") * F.col("w"))).alias("x"))
         back = start.withColumn("x", F.lit(c))
         if x is not None:
@@ -149,13 +162,15 @@ def _pair(ub, c, eps, max_iter, norm, metric, seeds, prune) -> RWRResult:
         ny = back.groupBy("seed", "uid").agg(F.sum("x").alias("x"))
         if prune:
             nx, ny = nx.where(F.col("x") >= prune), ny.where(F.col("x") >= prune)
-        if eps is not None or len(deltas) % 4 == 3:
+        if eps is not None or log is not None or len(deltas) % 4 == 3:
             nx, ny = materialise(nx), materialise(ny)
-        if eps is not None:
+        if eps is not None or log is not None:
             deltas.append(max(_distance(ny, y, ["seed", "uid"], metric), _distance(nx, x, ["seed", "bid"], metric) if x is not None else 1.0))
         else:
             deltas.append(math.nan)
         x, y = nx, ny
+        if log is not None:
+            log.append(Step(len(deltas), x.count(), y.count(), deltas[-1], time.time() - began))
         if eps is not None and deltas[-1] < eps:
             break
     _settled(deltas, eps, max_iter)
@@ -278,7 +293,7 @@ def _gram(ub, c, eps, max_iter, norm, metric) -> RWRResult:
     for _ in range(max_iter):
         new = x.select("uid", F.col("bid").alias("b1"), "x").join(g, "b1").select("uid", F.col("b2").alias("bid"), ((1 - c) ** 2 * F.col("x") * F.col("g")).alias("x")).unionByName(base).groupBy("uid", "bid").agg(F.sum("x").alias("x"))
         new = materialise(new)
-        deltas.append(_distance(new, x, ["uid", "bid"], metric))
+        deltas.append(_distance(new, x, ["uid", "bid"], metric) if eps is not None else math.nan)
         x = new
         if eps is not None and deltas[-1] < eps:
             break
@@ -286,18 +301,18 @@ def _gram(ub, c, eps, max_iter, norm, metric) -> RWRResult:
     return RWRResult(x.withColumnRenamed("x", "score"), len(deltas), deltas)
 
 
-def rwr_bipartite(ub: DataFrame, c: float = 0.5, eps: float | None = 5e-10, form: str = "pair", norm: str = "shared", seeds: DataFrame | None = None, max_iter: int = 500, metric: str = "max", prune: float | None = None, top_k: int | None = None) -> RWRResult:
+def rwr_bipartite(ub: DataFrame, c: float = 0.5, eps: float | None = 5e-10, form: str = "pair", norm: str = "shared", seeds: DataFrame | None = None, max_iter: int = 500, metric: str = "max", prune: float | None = None, top_k: int | None = None, log: list[Step] | None = None) -> RWRResult:
     """User-behaviour scores without the two empty blocks. seeds (uid) asks for some users' rows only, which is exact.
 
     form: "pair" (DataFrames), "kernel" (broadcast of the walk, size checked), "auto" (kernel where the matrix may be
     broadcast, else pair), "behavior_gram", "user_solve" (both make all rows; seeds are picked at the end). prune drops what
-    lies under it in each step; see prune_residual. top_k keeps the best per user. A walk that has not settled raises NotConverged.
+    lies under it in each step; see prune_residual. log gets a Step for each iteration of the pair form. top_k keeps the best per user. A walk that has not settled raises NotConverged.
     """
     guard(ub, c, norm)
     if form == "auto":
         form = "kernel" if not prune and metric == "max" and fits(ub) else "pair"
     if form == "pair":
-        out = _pair(ub, c, eps, max_iter, norm, metric, seeds, prune)
+        out = _pair(ub, c, eps, max_iter, norm, metric, seeds, prune, log)
     elif form == "kernel":
         out = _kernel(ub, c, eps, max_iter, norm, seeds)
     elif form == "behavior_gram":

@@ -11,7 +11,8 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql import Window as W
 
-from prefroute.operators.search import shortest_distance
+from prefroute.operators.search import shortest_distance, ship
+
 
 def by_time():
     return W.partitionBy("user").orderBy("ts", "rid")
@@ -45,8 +46,9 @@ def segment_trips(readings: DataFrame, max_gap_s: float = 43200, by: str = "gap"
 
 
 def enforce_monotone(readings: DataFrame) -> DataFrame:
-    """Drops readings that are not later than all before them (ties go to the smallest rid)."""
-    return readings.withColumn("_n", F.row_number().over(W.partitionBy("user", "ts").orderBy("rid"))).where("_n = 1").drop("_n")
+    """Drops readings that are not later than all readings of their user that came in before them (by rid)."""
+    before = W.partitionBy("user").orderBy("rid").rowsBetween(W.unboundedPreceding, -1)
+    return readings.withColumn("_m", F.max("ts").over(before)).where(F.col("_m").isNull() | (F.col("ts") > F.col("_m"))).drop("_m")
 
 
 def monotone_violations(readings: DataFrame) -> DataFrame:
@@ -112,14 +114,11 @@ def match_viterbi(readings: DataFrame, geometry: DataFrame, segments: DataFrame,
 
     Every segment within radius_m is a candidate."""
     found = candidates(readings.select("trip", "seq", "rid", "x_m", "y_m"), geometry, cell_m, radius_m).withColumn("offset_m", offset_m()).where(F.col("offset_m") <= radius_m)
-    net = [(r.seg, r.start, r.end, r.length_m) for r in segments.select("seg", "start", "end", "length_m").toLocalIterator()]
-    shared = readings.sparkSession.sparkContext.broadcast(net)
+    shared = ship(segments)
 
     def best(pdf: pd.DataFrame) -> pd.DataFrame:
-        out: dict[int, list] = {}
-        for seg, start, end, length in shared.value:
-            out.setdefault(start, []).append((end, length))
-        ends = {seg: (start, end, length) for seg, start, end, length in shared.value}
+        roads = shared.value
+        ends = roads.ends
 
         def reach(source, limit):
             done, queue = {}, [(0.0, source)]
@@ -128,8 +127,8 @@ def match_viterbi(readings: DataFrame, geometry: DataFrame, segments: DataFrame,
                 if v in done or d > limit:
                     continue
                 done[v] = d
-                for w, length in out.get(v, ()):
-                    heapq.heappush(queue, (d + length, w))
+                for s in roads.out.get(v, ()):
+                    heapq.heappush(queue, (d + ends[s][2], ends[s][1]))
             return done
 
         steps = [g.sort_values(["offset_m", "seg"]) for _, g in pdf.sort_values("seq").groupby("seq", sort=True)]
@@ -168,10 +167,12 @@ def bridge_gaps(stops: DataFrame, segments: DataFrame) -> DataFrame:
     return steps.withColumn("pos", F.row_number().over(W.partitionBy("trip").orderBy("k", "i")) - 1).select("trip", "pos", "seg")
 
 
-def bridge_lattice(stops: DataFrame, width: int) -> DataFrame:
-    """bridge_gaps on a lattice by the canonical path, x first then y: no search, no shuffle beyond the window."""
+def bridge_lattice(stops: DataFrame, width: int, keep: tuple[str, ...] = ()) -> DataFrame:
+    """bridge_gaps on a lattice by the canonical path, x first then y: no search, no shuffle beyond the window. keep: columns
+    of the stop that a segment is walked from."""
     nxt = stops.withColumn("d", F.lead("v").over(W.partitionBy("trip").orderBy("pos"))).where("d is not null and d <> v")
-    return lattice_steps(nxt.select("trip", F.col("pos").alias("k"), F.col("v").alias("o"), "d", F.lit(0).alias("taste")), width).withColumn("pos", F.row_number().over(W.partitionBy("trip").orderBy("k", "i")) - 1).select("trip", "pos", "seg")
+    legs = nxt.select("trip", *keep, F.col("pos").alias("k"), F.col("v").alias("o"), "d", F.lit(0).alias("taste"))
+    return lattice_steps(legs, width).withColumn("pos", F.row_number().over(W.partitionBy("trip").orderBy("k", "i")) - 1).select("trip", *keep, "pos", "seg")
 
 
 def lattice_steps(legs: DataFrame, width: int) -> DataFrame:

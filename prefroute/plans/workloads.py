@@ -40,14 +40,19 @@ def grid_points(spark: SparkSession) -> DataFrame:
     return spark.range(100).select(F.col("id").cast("int").alias("v"), (F.col("id") % 10 * 1000.0).alias("x_m"), (F.floor(F.col("id") / 10) * 1000.0).alias("y_m"))
 
 
-def grid_routes(spark: SparkSession, d: str) -> DataFrame:
-    """trip, user, t, pos, seg: trips by 12-hour gaps through the readings' cells, canonical lattice paths, repeats split."""
+def grid_routes(spark: SparkSession, d: str, interval_of: str = "trip_start") -> DataFrame:
+    """trip, user, t, pos, seg: trips by 12-hour gaps through the readings' cells, canonical lattice paths, repeats split.
+    interval_of="segment_time": the hour of the reading from which a segment was entered, instead of the trip's first."""
     r = preprocess.segment_trips(grid_readings(spark, d))
+    hour = behavior.assign_interval(F.col("ts"))
+    stops = r.select("trip", "user", F.col("seq").alias("pos"), (10 * F.col("y") + F.col("x")).cast("int").alias("v"), hour.alias("t"))
+    if interval_of == "segment_time":
+        return preprocess.bridge_lattice(stops, 10, ("user", "t")).select("trip", "user", "t", "pos", "seg")
+    if interval_of != "trip_start":
+        raise ValueError(interval_of)
     first = W.partitionBy("trip").orderBy("ts", "rid")
-    r = r.withColumn("t", F.first(F.hour("ts")).over(first))
-    trips = r.select("trip", "user", "t").distinct()
-    stops = r.select("trip", F.col("seq").alias("pos"), (10 * F.col("y") + F.col("x")).cast("int").alias("v"))
-    return preprocess.bridge_lattice(stops, 10).join(trips, "trip").select("trip", "user", "t", "pos", "seg")
+    trips = r.withColumn("t", F.first(hour).over(first)).select("trip", "user", "t").distinct()
+    return preprocess.bridge_lattice(stops.select("trip", "pos", "v"), 10).join(trips, "trip").select("trip", "user", "t", "pos", "seg")
 
 
 def stops_width(spark: SparkSession, d: str) -> int:
@@ -56,7 +61,7 @@ def stops_width(spark: SparkSession, d: str) -> int:
 
 def stops_routes(spark: SparkSession, d: str) -> DataFrame:
     """trip, user, t (month), pos, seg: one trip an order, through its suppliers."""
-    o = load(spark, d, "orders").select(F.col("o_orderkey").alias("trip"), F.col("o_custkey").alias("user"), (F.month("o_orderdate") - 1).alias("t"))
+    o = load(spark, d, "orders").select(F.col("o_orderkey").alias("trip"), F.col("o_custkey").alias("user"), behavior.assign_interval(F.col("o_orderdate"), 12, "month").alias("t"))
     order = W.partitionBy("trip").orderBy("l_linenumber", "l_shipdate", "l_partkey", "l_suppkey")
     li = load(spark, d, "lineitem").select(F.col("l_orderkey").alias("trip"), "l_linenumber", "l_shipdate", "l_partkey", "l_suppkey").withColumn("pos", F.row_number().over(order))
     stops = li.select("trip", "pos", F.col("l_suppkey").cast("int").alias("v"))
