@@ -24,12 +24,15 @@ def local_session(cores: str = "4", shuffle: int = 8, memory: str = "8g") -> Spa
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder every executor sees: spark.checkpoint.dir, or a fresh one where it is unset (tests)."""
+    """The folder every executor sees: spark.checkpoint.dir. Where it is unset, a fresh local one on a local master (tests),
+    and an error on a cluster, whose executors would not see each other's files."""
     path = spark.conf.get("spark.checkpoint.dir", None)
     if path:
         return path.rstrip("/")
     jsc = spark.sparkContext._jsc.sc()
     if jsc.getCheckpointDir().isEmpty():
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="prefroute-"))
     return jsc.getCheckpointDir().get().rstrip("/")
 
