@@ -13,13 +13,13 @@ def _state(edges: DataFrame) -> tuple:
     return tuple(row)
 
 
-def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
-    """edges (a, b) of longs; returns (node, root), root the smallest node of the component. Nodes without edges are left out."""
+def components(edges: DataFrame) -> DataFrame:
+    """edges (a, b) of longs; returns (node, root), root the smallest node of the component. Nodes without edges are left out.
+
+    Rounds go on until one changes nothing: each makes roots smaller or paths shorter, so that comes."""
     now = materialise(edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").distinct())
     state = _state(now)
-    for _ in range(rounds):
-        if not state[0]:
-            break
+    while state[0]:
         both = now.unionByName(now.select(F.col("b").alias("a"), F.col("a").alias("b")))
         low = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
         large = both.where("b > a").join(low, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()

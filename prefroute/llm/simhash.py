@@ -4,9 +4,11 @@ A fingerprint of 64 bits is cut into 32 segments of two bits, and each segment i
 Manhattan distance of two such vectors never exceeds the Hamming distance of the fingerprints. Counts are held in
 unary within their segment (its bits sorted), so the vector is one long and the distance one popcount.
 
-Range join on a grid: the segments form seven groups. At a distance of `radius` = 4 at least three groups agree in
-full, so both points share a cell of one of the 35 grids over three groups each. Pairs in a cell are held to the
-Manhattan bound and then to the exact Hamming distance. Equal fingerprints are one point; a cell of over `hot` points
+Range join on a grid: the segments form `radius` + `extra` groups. At a distance of `radius` = 4 at least `extra` groups
+agree in full, so both points share a cell of one of the grids over `extra` groups each. More points take finer grids:
+`extra` follows from their number, as does the balance of rows dealt to grids against chance meetings in a cell; the
+links are the same. Pairs in a cell are held to the Manhattan bound and then to the exact Hamming distance. Equal
+fingerprints are one point; those of very many rows (at most `MOST_HOT` of them) are joined to their rows by broadcast; a cell of over `hot` points
 is not paired by rows: slices of it go to tasks two at a time, and each sends a spanning forest of its links, so
 no task sees an unbounded cell, and no link is lost to connectivity.
 
@@ -17,6 +19,7 @@ never names a component unless no other id is there; repeated rows give a result
 from __future__ import annotations
 
 from itertools import combinations
+from math import comb
 
 import numpy as np
 import pyarrow as pa
@@ -30,6 +33,7 @@ from .components import components
 
 SHINGLE, RADIUS, SEED, BITS = 4, 4, 42, 64
 SLICE = 2048
+MOST_HOT = 10_000
 _BLOCK = 4096
 
 
@@ -75,6 +79,13 @@ def unary_counts(fp: Column) -> Column:
     return fp.bitwiseOR(next_bit).bitwiseAND(odd).bitwiseOR(F.shiftleft(fp.bitwiseAND(next_bit).bitwiseAND(odd), 1))
 
 
+def fineness(points: int, radius: int = RADIUS) -> int:
+    """The `extra` of least work: rows dealt to grids, and pairs that meet by chance (two random segments agree in 3 of 8 cases)."""
+    segments = BITS // 2
+    work = lambda e: comb(radius + e, e) * (points + points**2 / 2 * 0.375 ** (segments * e / (radius + e)))
+    return min(range(1, segments - radius + 1), key=work)
+
+
 def grids(radius: int = RADIUS, extra: int = 3) -> list[int]:
     """Masks, as signed longs: every choice of `extra` out of radius + extra groups of segments."""
     groups = [0] * (radius + extra)
@@ -99,9 +110,10 @@ def forest(fps: np.ndarray, radius: int = RADIUS) -> list[tuple[int, int]]:
     return [(int(a.astype(np.int64)), int(b.astype(np.int64))) for a, b in out]
 
 
-def links(points: DataFrame, radius: int = RADIUS, hot: int = 128) -> DataFrame:
+def links(points: DataFrame, radius: int = RADIUS, hot: int = 128, extra: int | None = None) -> DataFrame:
     """points: distinct fp. Links (a, b) with the same components as all pairs within `radius`."""
-    cell = points.select("fp", unary_counts(F.col("fp")).alias("u"), F.posexplode(F.array(*[F.lit(m) for m in grids(radius)])).alias("grid", "mask")).select("fp", "u", "grid", F.col("u").bitwiseAND(F.col("mask")).alias("cell"))
+    extra = extra or max(3, fineness(points.count(), radius))
+    cell = points.select("fp", unary_counts(F.col("fp")).alias("u"), F.posexplode(F.array(*[F.lit(m) for m in grids(radius, extra)])).alias("grid", "mask")).select("fp", "u", "grid", F.col("u").bitwiseAND(F.col("mask")).alias("cell"))
     crowded = materialise(cell.groupBy("grid", "cell").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > hot))
     calm = cell.join(crowded, ["grid", "cell"], "left_anti")
     a, b = calm.select("grid", "cell", F.col("fp").alias("a"), F.col("u").alias("ua")), calm.select("grid", "cell", F.col("fp").alias("b"), F.col("u").alias("ub"))
@@ -129,11 +141,15 @@ def links(points: DataFrame, radius: int = RADIUS, hot: int = 128) -> DataFrame:
 def grouped(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """keep, fp, root (the smallest fp of the component) and component_id (its smallest doc_id)."""
     fps = materialise(fingerprints(docs, keep))
-    points = materialise(fps.groupBy("fp").agg(F.min("doc_id").alias("least")))
+    points = materialise(fps.groupBy("fp").agg(F.min("doc_id").alias("least"), F.count(F.lit(1)).alias("n")))
     roots = components(links(points.select("fp")))
-    rooted = points.join(roots, points["fp"] == roots["node"], "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
+    rooted = materialise(points.join(roots, points["fp"] == roots["node"], "left").select("fp", "least", "n", F.coalesce("root", "fp").alias("root")))
     named = rooted.groupBy("root").agg(F.min("least").alias("component_id"))
-    return fps.join(rooted.select("fp", "root").join(named, "root").select("fp", "root", "component_id"), "fp")
+    told = materialise(rooted.join(named, "root").select("fp", "root", "component_id", "n"))
+    rows = points.agg(F.sum("n")).first()[0] or 0
+    many = F.col("n") > max(SLICE, rows // MOST_HOT)  # so at most MOST_HOT fingerprints
+    hot = F.broadcast(told.where(many).drop("n"))
+    return fps.join(hot, "fp").unionByName(fps.join(hot, "fp", "left_anti").join(told.where(~many).drop("n"), "fp"))
 
 
 def keep_one(docs: DataFrame) -> DataFrame:

@@ -5,6 +5,10 @@ windows that share a minimiser form a super-k-mer, which travels as one packed s
 equal windows have equal minimisers, so they meet in one bucket. There, windows are hashed by prefix sums and sorted, and
 runs of equal hashes are compared string by string, so the count is exact.
 
+Word pairs that are frequent in a bounded sample of documents are ordered last as minimisers, so that text around a
+common phrase goes by its rarer words and no bucket grows with the phrase. The sample decides where a window goes,
+never what is found.
+
 Copies do not pile up in a bucket: a map task keeps one record for equal super-k-mers, that of the smallest document,
 and knows without a shuffle that all windows of the others are repeats. A task holds at most `flush_bytes` of them.
 
@@ -34,6 +38,7 @@ WIDTH, PAIR = 13, 2
 NO_ID = 2**63 - 1
 BUCKET_BYTES = 1_500_000
 MAX_REPEATED = 1_000_000
+SAMPLE_BYTES, MAX_COMMON, KNOWN_ROWS = 32_000_000, 100_000, 50_000
 _A, _B, _C = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0xD6E8FEB86659FD93))  # fixed values: odd multipliers
 
 
@@ -108,18 +113,45 @@ def sliding_least(x: np.ndarray, width: int) -> np.ndarray:
     return out
 
 
-def super_kmers(flat: bytes, rolling: Rolling, width: int = WIDTH) -> list[tuple[int, int, int, int, int]]:
+def pairs(h: np.ndarray) -> np.ndarray:
+    """Hashes of neighbouring words."""
+    return mixed(h[:-1] * _A + h[1:] * _B)
+
+
+def super_kmers(flat: bytes, rolling: Rolling, width: int = WIDTH, common: np.ndarray | None = None) -> list[tuple[int, int, int, int, int]]:
     """(minimiser, first window, end window, start, stop) for each run of windows that share a minimiser: flat[start:stop] holds its words."""
     h, ends = rolling.words(flat)
     if len(h) < width:
         return []
-    least = sliding_least(mixed(h[:-1] * _A + h[1:] * _B), width - PAIR + 1)
+    order = pairs(h)
+    if common is not None and len(common):
+        last = common[np.minimum(np.searchsorted(common, order), len(common) - 1)] == order
+        order = (order >> np.uint64(1)) | (last.astype(np.uint64) << np.uint64(63))
+    least = sliding_least(order, width - PAIR + 1)
     firsts = np.concatenate(([0], np.flatnonzero(least[1:] != least[:-1]) + 1))
     closes = np.append(firsts[1:], len(least))
     starts = np.concatenate(([0], ends + 1))[firsts]
     return list(zip(least[firsts].tolist(), firsts.tolist(), closes.tolist(), starts.tolist(), ends[closes + width - 2].tolist(), strict=True))
 
 
+def common_pairs(rows: DataFrame, total: int, bucket_bytes: int, sample_bytes: int = SAMPLE_BYTES) -> np.ndarray:
+    """Hashes of word pairs that, by a sample of about `sample_bytes`, would fill a bucket alone; `MAX_COMMON` at most, the most frequent."""
+    every = max(1, math.ceil(total / sample_bytes))
+    sample = rows.where(F.pmod(F.xxhash64("_order", "_mark"), F.lit(every)) == 0).select(text_of("_row.text").alias("text"))
+
+    def step(batches):
+        rolling = Rolling()
+        for batch in batches:
+            found = [pairs(rolling.words(b" ".join(words))[0]) for raw in batch.column(0).cast(pa.binary()).to_pylist() if len(words := raw.split()) >= WIDTH]
+            if found:
+                pair, n = np.unique(np.concatenate(found), return_counts=True)
+                yield {"pair": pair[n > 1].view(np.int64), "n": n[n > 1]}
+
+    least = max(8, bucket_bytes // (80 * every))
+    counted = map_arrow(sample, struct(pair="bigint", n="bigint"), step).groupBy("pair").agg(F.sum("n").alias("n")).where(F.col("n") >= least)
+    return np.sort(np.array([r.pair for r in counted.orderBy(F.desc("n"), "pair").limit(MAX_COMMON).select("pair").collect()], dtype=np.int64).view(np.uint64))
+
+
 def planes(a: np.ndarray) -> bytes:
     """The bytes of an array, those of equal weight together: the high ones of small numbers compress to nothing."""
     return np.ascontiguousarray(a.view(np.uint8).reshape(-1, a.itemsize).T).tobytes()
@@ -145,12 +177,13 @@ def _pack(records: dict, known: list, buckets: int):
         order = np.array([x[0] for x in own], dtype=np.int64)
         columns = [planes(a) for a in (np.diff(order, prepend=np.int64(0)), times, np.ascontiguousarray(places[:, 0]), places[:, 1].astype(np.int32), (places[:, 2] - places[:, 1]).astype(np.int32))]
         rows.append((bucket, press(pickle.dumps((columns, b"\n".join(x[1] for x in own)), 5))))
-    if known:
-        rows.append((int(known[0][1]) % buckets, press(pickle.dumps(np.array(known, dtype=np.int64), 5))))
+    for at in range(0, len(known), KNOWN_ROWS):  # settled already; they may go to any bucket
+        part = np.array(known[at : at + KNOWN_ROWS], dtype=np.int64)
+        rows.append((int(mixed(part[:1, 0].view(np.uint64) + part[:1, 2].view(np.uint64))[0]) % buckets, press(pickle.dumps(part, 5))))
     return rows
 
 
-def _packed(docs: DataFrame, width: int, buckets: int, flush_bytes: int) -> DataFrame:
+def _packed(docs: DataFrame, width: int, buckets: int, flush_bytes: int, common=None) -> DataFrame:
     schema = struct(bucket="bigint", load="binary")
 
     def step(batches):
@@ -161,7 +194,7 @@ def _packed(docs: DataFrame, width: int, buckets: int, flush_bytes: int) -> Data
                 if len(words) < width:
                     continue
                 flat = b" ".join(words)
-                for least, first, end, start, stop in super_kmers(flat, rolling, width):
+                for least, first, end, start, stop in super_kmers(flat, rolling, width, common.value if common else None):
                     key = (least, flat[start:stop])
                     place = (mark, first, end)
                     seen = records.get(key)
@@ -169,7 +202,8 @@ def _packed(docs: DataFrame, width: int, buckets: int, flush_bytes: int) -> Data
                         records[key] = (order, [place])
                         held += len(key[1]) + 200
                     elif order == seen[0]:
-                        seen[1].append(place)
+                        if place != seen[1][-1]:
+                            seen[1].append(place)
                     elif order > seen[0]:
                         known.append((order, *place))
                     else:
@@ -264,6 +298,7 @@ def repeated_windows(rows: DataFrame, width: int = WIDTH, bucket_bytes: int = BU
     """_order, _mark, first, end: ranges of repeated windows of keyed rows, by the key of their row."""
     total = rows.agg(F.sum(F.octet_length("_row.text"))).first()[0] or 0
     buckets = max(16, math.ceil(total / bucket_bytes))
+    common = rows.sparkSession.sparkContext.broadcast(common_pairs(rows, total, bucket_bytes))
     schema = struct(_order="bigint", _mark="bigint", first="bigint", end="bigint")
 
     rolling = Rolling()
@@ -272,7 +307,7 @@ def repeated_windows(rows: DataFrame, width: int = WIDTH, bucket_bytes: int = BU
         got = _repeated(table.column("load").to_pylist(), width, rolling)
         return pa.table({c: got[:, i] for i, c in enumerate(("_order", "_mark", "first", "end"))})
 
-    return _packed(rows.select("_order", "_mark", text_of("_row.text").alias("text")), width, buckets, flush_bytes).groupBy("bucket").applyInArrow(bucket, schema)
+    return _packed(rows.select("_order", "_mark", text_of("_row.text").alias("text")), width, buckets, flush_bytes, common).groupBy("bucket").applyInArrow(bucket, schema)
 
 
 def _covered(n: int, ranges: list[dict], width: int) -> np.ndarray:
@@ -286,7 +321,7 @@ def _covered(n: int, ranges: list[dict], width: int) -> np.ndarray:
 def removed(docs: DataFrame, width: int = WIDTH, **how) -> DataFrame:
     """`_row`, a row of docs, and `ranges`, its repeated windows."""
     rows = keyed(docs)
-    ranges = repeated_windows(rows, width, **how).groupBy("_order", "_mark").agg(F.collect_list(F.struct("first", "end")).alias("ranges"))
+    ranges = repeated_windows(rows, width, **how).groupBy("_order", "_mark").agg(F.collect_set(F.struct("first", "end")).alias("ranges"))
     return rows.join(ranges, ["_order", "_mark"], "left").select("_row", "ranges")
 
 
