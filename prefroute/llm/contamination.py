@@ -60,7 +60,7 @@ def _slices(starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
 class Index:
     """Inverted index with block maxima over items [(item_id, text)]; known: statistics of the whole benchmark."""
 
-    def __init__(self, items: list[tuple[int, str]], block: int = 16, known: tuple[Counter, int, float] | None = None, longest: int = 0):
+    def __init__(self, items: list[tuple[int, str]], block: int = 4, known: tuple[Counter, int, float] | None = None, longest: int = 0):
         self.block = block
         df, n, mean = known or statistics(t for _, t in items)
         texts = [(i, t.encode().lower().split()) for i, t in items]
