@@ -1,11 +1,15 @@
 """LM scoring: stupid backoff over counts of all documents, each document scored by the counts of the others.
 
-Documents are dealt to blocks by a hash. A block explodes its texts into n-grams of orders one to three, keeps each
-distinct one once with its count, and sends them, sorted by hash, to the bucket that its top bits name. A bucket is
-one hash partition of the count tables: it sums the counts of its n-grams over all blocks and answers every block in the
-order of its question. The block joins the answers to its n-grams, takes off a document's own counts, and sums per
-document. What travels is one number of about five bytes per distinct n-gram and block, never a row per occurrence, so
-a frequent n-gram costs a block one number, and no n-gram makes a hot key.
+Documents are dealt to blocks by a hash. A block explodes its texts into n-grams of orders one to three and keeps each
+distinct one once with its count; the counts of all blocks are summed by the hash of the n-gram, joined back to the
+blocks, and each block takes off a document's own counts and sums per document. A frequent n-gram is one row a block,
+never a row per occurrence.
+
+The join has two plans of one result. "rows": a table (order, hash, block, n), its sums by (order, hash), and their join;
+rows and messages grow in proportion to the text, at any size, and partitions of frequent n-grams are split by AQE. "packed":
+a block sends its sorted hashes to the bucket that their top bits name as one compressed message, about five bytes an
+n-gram, and the bucket answers in the order of the question; that moves less than half as much, but makes a message per
+block and bucket, whose number grows with the square of the text. So it's taken up to `MAX_BUCKETS` buckets only.
 
 Score of a word w after u, v, with counts of the other documents: c(uvw)/c(uv) if seen, else a*c(vw)/c(v), else
 a^2*c(w)/N; an unseen word counts half. At the start of a text, orders without context are skipped without penalty.
@@ -17,17 +21,22 @@ with one document only, N counts as one.
 from __future__ import annotations
 
 import math
+from collections import Counter
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from prefroute.session import materialise
+
 from .common import map_arrow, struct, text_of
 from .substrings import mixed
 
 ALPHA, ORDER = 0.4, 3
 BLOCK_BYTES, BUCKET_BYTES = 10_000_000, 3_000_000
+MAX_BUCKETS = 4096
 SPARE_BITS = 28  # hashes are this much wider than the number of words: one n-gram in 2^28 at most shares its hash, at any size
 _STEPS = tuple(np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9))  # fixed values: odd multipliers
 
@@ -54,9 +63,9 @@ def ngrams(words: list[bytes], hashes: Hashes, order: int = ORDER) -> list[np.nd
 
 
 class Block:
-    """The n-grams of a block of texts: distinct hashes with counts, and where each word finds its own."""
+    """The n-grams of a block of texts that occur so many times each: distinct hashes with counts, or, with places, where each word finds its own."""
 
-    def __init__(self, texts: list[bytes], order: int = ORDER, places: bool = False, shift: int = 0):
+    def __init__(self, texts: list[bytes], times: np.ndarray, order: int = ORDER, places: bool = False, shift: int = 0):
         hashes = Hashes()
         parts: list[list[np.ndarray]] = [[] for _ in range(order)]
         self.sizes = []
@@ -72,8 +81,11 @@ class Block:
             if places:
                 u, at, c = np.unique(flat, return_inverse=True, return_counts=True)
                 self.at.append(at)
-            else:
+            elif (times == 1).all():
                 u, c = np.unique(flat, return_counts=True)
+            else:
+                u, at = np.unique(flat, return_inverse=True)
+                c = np.bincount(at, np.repeat(times, np.maximum(np.array(self.sizes) - len(self.unique), 0)), len(u)).astype(np.int64)
             self.unique.append(u)
             self.counts.append(c)
 
@@ -99,8 +111,21 @@ def _sliced(unique: np.ndarray, bits: int, width: int = 64) -> np.ndarray:
     return np.concatenate(([0], np.searchsorted(unique, tops), [len(unique)]))
 
 
-def scores(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA) -> DataFrame:
-    """doc_id, n_words, log_score (natural), mean_log_score."""
+def merged(plain: DataFrame) -> DataFrame:
+    """doc_id, text, m: equal rows of a batch as one with their number, so that a row that occurs very often does not fill a
+    block. Equal rows score alike, so it makes no difference which of them are merged."""
+    schema = struct(doc_id="bigint", text="string", m="bigint")
+
+    def step(batches):
+        for batch in batches:
+            count = Counter(zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True))
+            yield {"doc_id": [d for d, _ in count], "text": [t for _, t in count], "m": list(count.values())}
+
+    return map_arrow(plain, schema, step)
+
+
+def scores(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA, plan: str = "auto") -> DataFrame:
+    """doc_id, n_words, log_score (natural), mean_log_score. plan: "rows", "packed", or by the number of buckets."""
     plain = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), text_of().alias("text"))
 
     def measure(batches):
@@ -112,12 +137,14 @@ def scores(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA) -> DataFra
     total_bytes, total_words = total_bytes or 0, total_words or 0
     blocks = max(4, math.ceil(total_bytes / BLOCK_BYTES))
     bits = max(3, math.ceil(math.log2(max(1, total_bytes / BUCKET_BYTES))))
-    width = min(64, math.ceil(math.log2(max(2, total_words))) + SPARE_BITS)
+    if plan == "auto":
+        plan = "packed" if 1 << bits <= MAX_BUCKETS else "rows"
+    width = 64 if plan == "rows" else min(64, math.ceil(math.log2(max(2, total_words))) + SPARE_BITS)
     shift = 64 - width
-    dealt = plain.withColumn("block", F.pmod(F.xxhash64("doc_id", "text"), F.lit(blocks)).cast("int"))
+    dealt = merged(plain).withColumn("block", F.pmod(F.xxhash64("doc_id", "text"), F.lit(blocks)).cast("int"))
 
     def ask(key, table):
-        block = Block(table.column("text").cast(pa.binary()).to_pylist(), order, shift=shift)
+        block = Block(table.column("text").cast(pa.binary()).to_pylist(), table.column("m").to_numpy(), order, shift=shift)
         rows = {"bucket": [], "block": [], "order": [], "grams": [], "counts": []}
         for k in range(order):
             ends = _sliced(block.unique[k], bits, width)
@@ -144,15 +171,19 @@ def scores(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA) -> DataFra
         return pa.table(out, schema=reply)
 
     def score(left, right):
-        block = Block(left.column("text").cast(pa.binary()).to_pylist(), order, places=True, shift=shift)
+        block = Block(left.column("text").cast(pa.binary()).to_pylist(), left.column("m").to_numpy(), order, places=True, shift=shift)
         sizes = np.array(block.sizes, dtype=np.int64)
-        replies = sorted(right.to_pylist(), key=lambda r: (r["order"], r["bucket"]))
+        if plan == "rows":
+            by_order = {k: right.filter(pc.equal(right.column("order"), k)) for k in range(order)}
+            sorted_totals = [t.column("total").to_numpy()[np.argsort(t.column("gram").to_numpy().view(np.uint64))] for t in by_order.values()]
+        else:
+            replies = sorted(right.to_pylist(), key=lambda r: (r["order"], r["bucket"]))
+            sorted_totals = [np.concatenate([_unpress(r["totals"], np.uint64) for r in replies if r["order"] == k] or [np.zeros(0, np.uint64)]) for k in range(order)]
         owner = np.repeat(np.arange(len(sizes)), sizes)
         starts = np.cumsum(sizes) - sizes
         others, n = [], len(owner)
         for k in range(order):
-            totals = [_unpress(r["totals"], np.uint64) for r in replies if r["order"] == k]
-            total = np.concatenate(totals).astype(np.int64) if totals else np.zeros(0, np.int64)
+            total = sorted_totals[k].astype(np.int64)
             has = (np.arange(n) - starts[owner]) >= k
             full = np.full(n, -1, dtype=np.int64)  # -1: no such n-gram here
             at, mine = block.at[k], owner[has]
@@ -168,13 +199,25 @@ def scores(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA) -> DataFra
         sums = np.add.reduceat(np.append(value, 0.0), np.minimum(starts, n)) if len(sizes) else np.zeros(0)
         sums = np.where(sizes > 0, sums, 0.0)
         mean = [float(s / m) if m else None for s, m in zip(sums, sizes, strict=True)]
-        return pa.table({"doc_id": left.column("doc_id"), "n_words": sizes, "log_score": sums, "mean_log_score": pa.array(mean, pa.float64())})
+        out = pa.table({"doc_id": left.column("doc_id"), "n_words": sizes, "log_score": sums, "mean_log_score": pa.array(mean, pa.float64())})
+        return out.take(np.repeat(np.arange(len(sizes)), left.column("m").to_numpy()))
 
+    result = struct(doc_id="bigint", n_words="bigint", log_score="double", mean_log_score="double")
     question = pa.schema([("bucket", pa.int32()), ("block", pa.int32()), ("order", pa.int32()), ("grams", pa.binary()), ("counts", pa.binary())])
     reply = pa.schema([("block", pa.int32()), ("bucket", pa.int32()), ("order", pa.int32()), ("totals", pa.binary())])
+    if plan == "rows":
+        def counted(key, table):
+            block = Block(table.column("text").cast(pa.binary()).to_pylist(), table.column("m").to_numpy(), order)
+            sizes = [len(u) for u in block.unique]
+            return pa.table({"block": np.full(sum(sizes), key[0].as_py(), np.int32), "order": np.repeat(np.arange(order, dtype=np.int32), sizes), "gram": np.concatenate(block.unique).view(np.int64), "n": np.concatenate(block.counts)})
+
+        grams = materialise(dealt.groupBy("block").applyInArrow(counted, struct(block="int", order="int", gram="bigint", n="bigint")))
+        table = grams.groupBy("order", "gram").agg(F.sum("n").alias("total"))
+        answered = grams.drop("n").join(table, ["order", "gram"]).select("block", "order", "gram", "total")
+        return dealt.groupBy("block").cogroup(answered.groupBy("block")).applyInArrow(score, result)
     asked = dealt.groupBy("block").applyInArrow(ask, struct(bucket="int", block="int", order="int", grams="binary", counts="binary"))
     answered = asked.groupBy("bucket").applyInArrow(answer, struct(block="int", bucket="int", order="int", totals="binary"))
-    return dealt.groupBy("block").cogroup(answered.groupBy("block")).applyInArrow(score, struct(doc_id="bigint", n_words="bigint", log_score="double", mean_log_score="double"))
+    return dealt.groupBy("block").cogroup(answered.groupBy("block")).applyInArrow(score, result)
 
 
 def digest(docs: DataFrame) -> DataFrame:

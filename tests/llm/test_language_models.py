@@ -129,6 +129,10 @@ def test_stupid_backoff(spark):
     want = sorted(((r[0], len(WORD.findall(r[1] or "")), round(s, 4)) for r, s in zip(rows, backoff_reference([r[1] for r in rows]), strict=True)), key=repr)
     assert [g[:2] for g in got] == [w[:2] for w in want]
     assert all(math.isclose(g[2], w[2], abs_tol=2e-4) for g, w in zip(got, want, strict=True))
+    for plan in ("rows", "packed"):
+        same = sorted(((r.doc_id, r.n_words, round(r.log_score, 4)) for r in backoff.scores(frame(spark, rows), plan=plan).collect()), key=repr)
+        assert same == got
+        assert backoff.scores(frame(spark, rows).limit(0), plan=plan).count() == 0
     assert backoff.scores(frame(spark, rows).limit(0)).count() == 0
     assert backoff.scores(frame(spark, rows[:1])).first().n_words == len(WORD.findall(rows[0][1]))
 
@@ -141,3 +145,13 @@ def test_stupid_backoff_sql(spark):
     want = sorted(oracle(backoff.ORACLE, documents=table).fetchall(), key=repr)
     got = sorted((tuple(r) for r in backoff.digest(frame(spark, rows)).collect()), key=repr)
     assert [g[:2] for g in got] == [w[:2] for w in want] and all(math.isclose(g[2], w[2], abs_tol=2e-4) for g, w in zip(got, want, strict=True))
+
+
+def test_a_row_that_occurs_very_often(spark):
+    rows = documents() + [(None, "the same words in every row", "en", "a")] * 400
+    docs = frame(spark, rows).repartition(3)
+    assert backoff.merged(docs.selectExpr("doc_id", "coalesce(text, '') as text")).count() < 80
+    want = sorted(round(s, 3) for s in backoff_reference([r[1] for r in rows]))
+    for plan in ("rows", "packed"):
+        got = sorted(round(r.log_score, 3) for r in backoff.scores(docs, plan=plan).collect())
+        assert len(got) == len(want) and all(math.isclose(a, b, abs_tol=2e-3) for a, b in zip(got, want, strict=True))
