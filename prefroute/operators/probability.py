@@ -6,6 +6,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
+from prefroute.operators.search import near
+
 
 def _smoothed(alpha: float, over: W, d: str):
     if alpha <= 0:
@@ -24,11 +26,12 @@ def appearance_probability(fhat: DataFrame, segments: DataFrame, queries: DataFr
 
 
 def transition_probability(fhat: DataFrame, lines: DataFrame, user_times: DataFrame, alpha: float) -> DataFrame:
-    """user, t, seg_i, seg_j, p over the successors of each segment."""
+    """user, t, seg_i, seg_j, p over the successors of each segment: a row per pair for every asked (user, t), so for asked ones
+    only; dijkstra_batch makes no such rows."""
     pairs = lines.select(F.col("a").alias("seg_i"), F.col("b").alias("seg_j"))
     fan = pairs.groupBy("seg_i").agg(F.count(F.lit(1)).alias("d"))
     seen = fhat.where("kind = 'T'").select("user", "t", F.col("a").alias("seg_i"), F.col("b").alias("seg_j"), "f")
-    every = user_times.select("user", "t").distinct().join(F.broadcast(pairs.join(fan, "seg_i")))
+    every = user_times.select("user", "t").distinct().join(near(pairs.join(fan, "seg_i")))
     return every.join(seen, ["user", "t", "seg_i", "seg_j"], "left").select("user", "t", "seg_i", "seg_j", _smoothed(alpha, W.partitionBy("user", "t", "seg_i"), "d").alias("p"))
 
 

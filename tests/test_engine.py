@@ -1,6 +1,8 @@
 """Toys with known results, properties, and exhaustive references."""
 
+import datetime as dt
 import math
+from dataclasses import replace
 from itertools import product
 
 import numpy as np
@@ -9,9 +11,10 @@ from pyspark.sql import functions as F
 
 from prefroute import catalog, network
 from prefroute.estimate import cf, rwr
+from prefroute.functions import sql as fn
 from prefroute.operators import behavior, preprocess, probability, search, temporal
 from prefroute.plans import evaluate, workloads
-from prefroute.plans.recommend import RouteConfig, recommend
+from prefroute.plans.recommend import RouteConfig, recommend, recommend_all
 
 UB = [(0, 0, 2.0), (0, 1, 2.0), (1, 1, 1.0), (1, 2, 3.0)]
 
@@ -198,3 +201,81 @@ def test_relaxation_ends_only_with_an_empty_frontier(spark):
         search.relax_frontier(chain, q, max_hops=3)
     got = search.relax_frontier(chain, q).first()
     assert got.cost == 67 and got.path == list(range(67))
+
+
+def test_shared_settings_equal_separate_runs(spark):
+    d = "/root/testdata/sf0.001"
+    routes, q, _ = workloads.planted_split(spark, d)
+    net, freq = workloads.planted_network(spark), behavior.frequencies(routes)
+    cfgs = {f"{c} {a} {k}": RouteConfig(c=c, alpha=a, lags=k) for c in (0.1, 0.5) for a in (1e-5, 1e-7) for k in (0, 2)}
+    shared = {(r.method, r.qid): (round(r.cost, 6), r.path) for r in recommend_all(freq, net, q, cfgs).collect()}
+    for name in ("0.5 1e-05 2", "0.1 1e-07 0"):
+        alone = {r.qid: (round(r.cost, 6), r.path) for r in recommend(routes, net, q, cfgs[name]).collect()}
+        assert alone == {qid: x for (m, qid), x in shared.items() if m == name}
+    name = "0.5 1e-05 2"
+    tables = {r.qid: round(r.cost, 5) for r in recommend(routes, net, q, replace(cfgs[name], form="pair", eps=1e-8)).collect()}  # estimates as tables, and no broadcast
+    assert len(tables) == 300 and all(math.isclose(x, shared[name, qid][0], abs_tol=1e-4) for qid, x in tables.items())
+
+
+def test_adjacency_form_gives_the_same_routes(spark):
+    net = network.toy(spark)
+    routes = spark.createDataFrame([("x", 1, 0, 0, 12), ("x", 1, 0, 1, 25), ("x", 1, 0, 2, 56), ("y", 2, 0, 0, 13), ("y", 2, 0, 1, 34), ("y", 2, 0, 2, 46), ("z", 2, 0, 0, 12), ("z", 2, 0, 1, 24)], "trip string, user bigint, t int, pos int, seg int")
+    q = spark.createDataFrame([(1, 1, 1, 6, 0), (2, 2, 1, 6, 0), (3, 2, 2, 6, 0)], "qid bigint, user bigint, o int, d int, t int")
+    got = [sorted((r.qid, round(r.cost, 6), r.path) for r in recommend(routes, net, q, RouteConfig(estimator=e, lags=0, eps=1e-8)).collect()) for e in ("rwr_full", "rwr_bipartite")]
+    assert got[0] == got[1]
+
+
+def test_walks_that_have_not_settled_are_refused(spark):
+    for run in (lambda: rwr.rwr_full(toy(spark), 0.5, 1e-12, 3, n=2), *[lambda f=f: rwr.rwr_bipartite(toy(spark), 0.5, 1e-12, f, max_iter=3).scores.count() for f in ("pair", "kernel", "behavior_gram")]):
+        with pytest.raises(Exception, match="change"):
+            run()
+
+
+def test_guard_bounds_the_largest_singular_value(spark):
+    rng = np.random.default_rng(3)
+    m = (rng.random((30, 8)) < 0.5) * rng.integers(1, 5, (30, 8))
+    m[m.sum(axis=1) == 0, 0] = 1
+    ub = spark.createDataFrame([(int(u), int(b), float(m[u, b])) for u, b in zip(*np.nonzero(m), strict=True)], "uid bigint, bid bigint, f double")
+    sigma = np.linalg.svd(m / m.sum(axis=1, keepdims=True), compute_uv=False)[0]
+    for c in (0.3, 1 - 0.98 / sigma, 1 - 1.02 / sigma):
+        got = rwr.spectral_guard(ub, c)
+        assert got["ok"] == ((1 - c) * sigma < 1) and got["low"] <= sigma + 1e-9 and got["high"] >= sigma - 1e-9
+
+
+def test_pruning_loses_no_more_than_it_says(spark):
+    whole = dense(rwr.rwr_bipartite(toy(spark), 0.5, 1e-10, "pair").scores)
+    pruned = dense(rwr.rwr_bipartite(toy(spark), 0.5, 1e-10, "pair", prune=0.01).scores)
+    lost = whole - pruned
+    assert 0 < lost.max() <= rwr.prune_residual(0.01, 3, 2, 0.5) and lost.min() > -1e-9
+    assert rwr.rwr_bipartite(toy(spark), 0.5, 1e-6, "pair", top_k=1).scores.count() == 2
+    for form in ("behavior_gram", "user_solve"):
+        assert {r.uid for r in rwr.rwr_bipartite(toy(spark), 0.5, 1e-6, form, seeds=spark.createDataFrame([(1,)], "uid bigint")).scores.collect()} == {1}
+
+
+def test_ties_take_fewer_segments_then_the_smaller_path():
+    net = search.Roads([(1, 0, 1, 1.0), (2, 1, 3, 1.0), (3, 0, 2, 1.0), (4, 2, 3, 1.0), (5, 0, 3, 2.0), (6, 3, 4, 1.0)])
+    step = lambda v: [(s, net.ends[s][2]) for s in net.out.get(v, ())]
+    go = lambda k, d: [p for _, p in search.best_paths(net, 0, {d}, step, lambda s: step(net.ends[s][1]), k)[d]]
+    assert go(1, 3) == [(5,)] and go(3, 3) == [(5,), (1, 2), (3, 4)] and go(3, 4) == [(5, 6), (1, 2, 6), (3, 4, 6)]
+
+
+def test_a_long_path_takes_little_memory():
+    n = 20_000
+    net = search.Roads([(i, i, i + 1, 1.0) for i in range(n)])
+    step = lambda v: [(s, 1.0) for s in net.out.get(v, ())]
+    cost, path = search.best_paths(net, 0, {n}, step, lambda s: step(net.ends[s][1]))[n][0]
+    assert cost == n and len(path) == n
+
+
+def test_readings_that_come_late_are_dropped(spark):
+    at = lambda s: dt.datetime(2024, 1, 1, 0, 0, s)
+    r = spark.createDataFrame([(1, 1, at(5)), (1, 2, at(9)), (1, 3, at(7)), (1, 4, at(9)), (1, 5, at(10)), (2, 6, at(1))], "user bigint, rid bigint, ts timestamp_ntz")
+    assert sorted(x.rid for x in preprocess.enforce_monotone(r).collect()) == [1, 2, 5, 6]
+
+
+def test_functions_for_points_and_paths(spark):
+    df = spark.createDataFrame([(0.5, 2.0, 0.0, 0.0, 1.0, 0.0), (3.0, 4.0, 0.0, 0.0, 0.0, 0.0)], "x double, y double, x1 double, y1 double, x2 double, y2 double")
+    assert [round(r[0], 6) for r in df.select(fn.point_segment_m("x", "y", "x1", "y1", "x2", "y2")).collect()] == [2.0, 5.0]
+    fn.register(spark)
+    rows = spark.sql("select * from route_steps(array(12, 25, 56))").collect()
+    assert [tuple(r) for r in rows] == [(0, 12, 25), (1, 25, 56), (2, 56, None)]
