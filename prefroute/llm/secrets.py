@@ -128,7 +128,8 @@ def ratio(word: Column, model: Column) -> Column:
 
 def looks_random(word: Column, model: Column) -> Column:
     per_step = F.when(word.rlike("[0-9]"), LEAST_PER_STEP).otherwise(LETTERS_PER_STEP)
-    return ratio(word, model) >= F.greatest(F.lit(LEAST_TOTAL), per_step * (F.char_length(word) - 1))
+    enough = ratio(word, model) >= F.greatest(F.lit(LEAST_TOTAL), per_step * (F.char_length(word) - 1))
+    return word.rlike("[A-Za-z]") & enough  # digits alone are numbers
 
 
 def with_spans(rows: DataFrame, ratios: list[float], text: str = "_text") -> DataFrame:

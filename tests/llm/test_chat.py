@@ -37,3 +37,14 @@ def test_masks_cover_what_the_speaker_says(spark, long_rows):
     assert not [r for r in rows if r.conv_id == 2] and {r.speaker for r in rows if r.conv_id == 3} == {"unknown", "user"}
     assert sorted(r.n_messages for r in rows if r.conv_id == 9 and r.speaker == "Bob") == [44, 64, 64, 64, 64]
     assert chat.rotate(frame(spark, long_rows).limit(0)).count() == 0
+
+
+def test_parts_joined_are_the_whole_rendering(spark):
+    rows = [(c, t, ("ann", "bob", "system", None)[(t + c) % 4], f"text {t} of {c}") for c in (1, 2) for t in range(30)]
+    df = spark.createDataFrame(rows, "conv_id bigint, turn bigint, role string, text string")
+    whole = {(r.conv_id, r.speaker): r for r in chat.rotate(df, part_size=1000).collect()}
+    joined = {}
+    for r in sorted(chat.rotate(df, part_size=4).collect(), key=lambda r: r.part):
+        text, mask = joined.get((r.conv_id, r.speaker), ("", []))
+        joined[r.conv_id, r.speaker] = (text + r.rendered, mask + [(len(text) + m.start, len(text) + m.end) for m in r.mask])
+    assert len(whole) == 6 and joined == {k: (r.rendered, [(m.start, m.end) for m in r.mask]) for k, r in whole.items()}
