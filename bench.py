@@ -5,29 +5,23 @@ import os
 import time
 
 from prefroute import catalog
-from prefroute.plans import workloads
-from prefroute.plans.recommend import RouteConfig, recommend
-from prefroute.session import local_session, materialise
+from prefroute.session import local_session
 
-NAMES = ["p_trips_gap", "p_nearest_segment", "p_bridged_routes", "b_transition_stops", "b_user_behavior_matrix", "t_hist_stops", "t_weighted_counts", "m_route_cost", "s_shortest_distance", "rec_none", "op_asof_last_reading", "op_rollup_behaviors"]
-CORPUS = ["op1_pii_anchors", "op5_simhash_segments", "op6_super_kmers", "op7_bm25_decontamination", "op8_entropy_mixing", "op10_quality_trees"]
-
-
-def seeded(spark, d):
-    """The whole method for the queries of 100 users: rows of the walk are independent, so their answers are exact."""
-    routes, q, _ = workloads.planted_split(spark, d)
-    return recommend(materialise(routes), workloads.planted_network(spark), materialise(q.where("user < 100")), RouteConfig())
+NAMES = [
+    "p_trips_gap", "p_nearest_segment", "p_bridged_routes", "w10_chain", "b_transition_stops", "b_user_behavior_matrix", "t_hist_stops", "t_weighted_counts",
+    "m_route_cost", "s_shortest_distance", "rec_none", "rec_pref", "op_asof_last_reading", "op_rollup_behaviors",
+]
 
 
 def main() -> None:
     d, cpus = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1"), os.environ.get("BENCH_CPUS", "8")
     spark = local_session(cpus, 16, "16g")
-    queries = {n: catalog.QUERIES[n] for n in NAMES} | {"rec_pref_100_users": seeded}
+    queries = {n: catalog.QUERIES[n] for n in NAMES}
     try:
         from prefroute.llm.queries import QUERIES
     except ImportError:
         QUERIES = {}
-    queries |= {n: QUERIES[n] for n in CORPUS if n in QUERIES}
+    queries |= {n: f for n, f in QUERIES.items() if n.startswith("op")}
     spark.read.parquet(f"{d}/events.parquet").count()
     took = {}
     for name, f in queries.items():
