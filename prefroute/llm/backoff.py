@@ -8,7 +8,7 @@ never a row per occurrence.
 The join has two plans of one result. "rows": a table (order, hash, block, n), its sums by (order, hash), and their join;
 rows and messages grow in proportion to the text, at any size, and partitions of frequent n-grams are split by AQE. "packed":
 a block sends its sorted hashes to the bucket that their top bits name as one compressed message, about five bytes an
-n-gram, and the bucket answers in the order of the question; that moves less than half as much, but makes a message per
+n-gram, and the bucket answers in the order of the question; that moves about a fifth as much, but makes a message per
 block and bucket, whose number grows with the square of the text. So it's taken up to `MAX_BUCKETS` buckets only.
 
 Score of a word w after u, v, with counts of the other documents: c(uvw)/c(uv) if seen, else a*c(vw)/c(v), else
