@@ -37,6 +37,17 @@ MAX_DOCS = 20_000
 RUN = 256
 
 
+def _runs(items: Column) -> Column:
+    """The elements of an array in runs of `RUN`; none of an empty one."""
+    starts = F.filter(F.sequence(F.lit(0), F.floor((F.size(items) - 1) / RUN).cast("int")), lambda k: (k >= 0) & (k * RUN < F.size(items)))
+    return F.transform(starts, lambda k: F.slice(items, k * RUN + 1, RUN))
+
+
+def _bound(value: Column, body) -> Column:
+    """body(value), with value computed once instead of in each step of the lambdas of body."""
+    return F.element_at(F.transform(F.array(value), body), 1)
+
+
 def _walked(steps: Column, kind: str, rank: int, least: int) -> Column:
     """(at, out): where the last match ends, and the matches whose value is long enough, from gaps and matches in order."""
     end = lambda acc, s: acc["at"] + s["gap"] + F.char_length(s["match"])
@@ -54,8 +65,7 @@ def located(text: Column, kind: str, rank: int, pattern: str, value_group: int =
     value = lambda m: F.regexp_extract(m, pattern, value_group) if value_group else m
     pairs = F.zip_with(F.split(text, pattern, -1), F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), lambda g, m: F.struct(F.char_length(g).alias("gap"), m.alias("match"), F.when(m.isNotNull(), value(m)).alias("value")))
     steps = F.filter(pairs, lambda s: s["match"].isNotNull())  # the text behind the last match is dropped
-    runs = F.transform(F.sequence(F.lit(0), F.floor((F.size(steps) - 1) / RUN).cast("int")), lambda k: F.slice(steps, k * RUN + 1, RUN))
-    parts = F.transform(runs, lambda r: _walked(r, kind, rank, least))
+    parts = F.transform(_bound(steps, _runs), lambda r: _walked(r, kind, rank, least))
     whole = F.aggregate(
         parts,
         F.struct(F.lit(0).cast("bigint").alias("at"), F.array().cast(f"array<{SPAN}>").alias("out")),
@@ -132,12 +142,45 @@ def looks_random(word: Column, model: Column) -> Column:
     return word.rlike("[A-Za-z]") & enough  # digits alone are numbers
 
 
+def _outside(tokens: Column, base: Column) -> Column:
+    """The tokens that overlap no base span. A token meets the extents of runs of spans first, and only the spans of those it overlaps."""
+    meets = lambda t, low, high: (low < t["end"]) & (t["start"] < high)
+    extent = lambda r: F.struct(F.element_at(r, 1)["start"].alias("low"), F.array_max(F.transform(r, lambda s: s["end"])).alias("high"), r.alias("spans"))
+    runs = F.transform(_bound(F.array_sort(base), _runs), extent)
+    near = lambda t, r: meets(t, r["low"], r["high"]) & F.exists(r["spans"], lambda b: meets(t, b["start"], b["end"]))
+    return _bound(F.struct(tokens.alias("tokens"), runs.alias("runs")), lambda x: F.filter(x["tokens"], lambda t: ~F.exists(x["runs"], lambda r: near(t, r))))
+
+
+def _cut_run(text: Column, spans: Column, at: Column, mark: str) -> Column:
+    """(at, out): the pieces of text from `at` to the end of some spans, with marks. They are cut from the part of the text
+    between, so that not every piece is looked for from the start of the text."""
+    until = F.greatest(at, F.array_max(F.transform(spans, lambda s: s["end"])))
+    part = F.substring(text, (at + 1).cast("int"), (until - at).cast("int"))
+    state = lambda now, out, acc: F.struct(now.alias("at"), out.alias("out"), acc["part"].alias("part"), acc["begin"].alias("begin"))
+    piece = lambda acc, s: F.substring(acc["part"], (acc["at"] - acc["begin"] + 1).cast("int"), (s["start"] - acc["at"]).cast("int"))
+    return F.aggregate(
+        spans,
+        F.struct(at.alias("at"), F.array().cast("array<string>").alias("out"), part.alias("part"), at.alias("begin")),
+        lambda acc, s: F.when(s["start"] >= acc["at"], state(s["end"], F.concat(acc["out"], F.array(piece(acc, s), F.lit(mark))), acc)).otherwise(state(F.greatest(acc["at"], s["end"]), acc["out"], acc)),
+    )
+
+
+def without(text: Column, spans: Column, mark: str) -> Column:
+    """The text with a mark in place of spans in order of their starts; overlapping ones are merged from the left."""
+    both = lambda acc, got: F.struct(got["at"].alias("at"), F.concat(acc["out"], F.array(got["out"])).alias("out"))
+    cut = F.aggregate(
+        _bound(spans, _runs),
+        F.struct(F.lit(0).cast("bigint").alias("at"), F.array().cast("array<array<string>>").alias("out")),
+        lambda acc, r: _bound(_cut_run(text, r, acc["at"], mark), lambda got: both(acc, got)),
+    )
+    return _bound(cut, lambda c: F.concat(F.array_join(F.flatten(c["out"]), ""), F.substring(text, (c["at"] + 1).cast("int"), F.lit(2**31 - 1))))
+
+
 def with_spans(rows: DataFrame, ratios: list[float], text: str = "_text") -> DataFrame:
     """rows with `_spans`: base spans of a text column, and random-looking tokens outside them, by start and kind."""
     model = F.split(F.lit(",".join(map(str, ratios))), ",").cast("array<double>")
     found = rows.withColumns({"_base": base_spans(F.col(text)), "_tokens": F.filter(located(F.col(text), "random", 3, CANDIDATE), lambda t: looks_random(t["value"], model))})
-    fresh = F.filter("_tokens", lambda t: ~F.exists("_base", lambda b: (b["start"] < t["end"]) & (t["start"] < b["end"])))
-    return found.withColumn("_spans", F.array_sort(F.concat("_base", fresh))).drop("_base", "_tokens")
+    return found.withColumn("_spans", F.array_sort(F.concat("_base", _outside(F.col("_tokens"), F.col("_base"))))).drop("_base", "_tokens")
 
 
 def secret_spans(docs: DataFrame, labels: DataFrame, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
@@ -147,16 +190,7 @@ def secret_spans(docs: DataFrame, labels: DataFrame, keep: tuple[str, ...] = ("d
 def redact(docs: DataFrame, labels: DataFrame, mark: str = "<secret>") -> DataFrame:
     """The rows with each secret in `text` replaced by a mark; overlapping spans are merged from the left; null texts stay null."""
     found = with_spans(whole_rows(docs, "text"), train(docs, labels), "text")
-    cut = F.aggregate(
-        "_spans",
-        F.struct(F.lit(0).cast("bigint").alias("at"), F.array().cast("array<string>").alias("out")),
-        lambda acc, s: F.when(
-            s["start"] >= acc["at"],
-            F.struct(s["end"].alias("at"), F.concat(acc["out"], F.array(F.substring(F.col("text"), (acc["at"] + 1).cast("int"), (s["start"] - acc["at"]).cast("int")), F.lit(mark))).alias("out")),
-        ).otherwise(F.struct(F.greatest(acc["at"], s["end"]).alias("at"), acc["out"].alias("out"))),
-    )
-    whole = F.concat(F.array_join(cut["out"], ""), F.substring(F.col("text"), (cut["at"] + 1).cast("int"), F.lit(2**31 - 1)))
-    return found.select(F.col("_row").withField("text", F.when(F.size("_spans") > 0, whole).otherwise(F.col("text"))).alias("_row")).select("_row.*")
+    return found.select(F.col("_row").withField("text", F.when(F.size("_spans") > 0, without(F.col("text"), F.col("_spans"), mark)).otherwise(F.col("text"))).alias("_row")).select("_row.*")
 
 
 def digest(docs: DataFrame, labels: DataFrame) -> DataFrame:

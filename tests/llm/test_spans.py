@@ -4,6 +4,7 @@ import random
 import re
 
 import pytest
+from pyspark.sql import functions as F
 
 from prefroute.llm import pii, secrets
 
@@ -127,3 +128,19 @@ def test_a_text_with_many_secrets(spark):
     text = " ".join(f"token={i:08d}" for i in range(30_000))
     got = secrets.secret_spans(frame(spark, [(1, text, "en", "a")]), labelled(spark, [])).first().spans
     assert [(s.start, s.end) for s in got] == [(15 * i, 15 * i + 14) for i in range(30_000)]
+    long = " ".join(f"é secret={'%08x' % i * 5} village {'%08x' % (i * 7919) * 5}" for i in range(6000)) + " end"
+    out = secrets.redact(frame(spark, [(1, long, "en", "a"), (2, "nothing here", "en", "a")]), labelled(spark, []))
+    text = {r.doc_id: r.text for r in out.collect()}
+    assert text[1] == " ".join(["é <secret> village <secret>"] * 6000) + " end" and text[2] == "nothing here"
+
+
+def test_tokens_between_runs_of_base_spans(spark):
+    """Tokens outside base spans are found, those that overlap one are not, whatever run the base span is in."""
+    spans = lambda pairs: [(a, 0, "x", b, "") for a, b in pairs]
+    rng = random.Random(9)
+    for n in (0, 1, secrets.RUN - 1, secrets.RUN, secrets.RUN + 1, 700):
+        base = [(a, a + rng.randint(1, 40)) for a in (rng.randint(0, 30 * n + 30) for _ in range(n))]
+        tokens = sorted((a, a + rng.randint(1, 12)) for a in (rng.randint(0, 30 * n + 60) for _ in range(400)))
+        row = spark.createDataFrame([(spans(tokens), spans(base))], f"t {secrets.SPAN}, b {secrets.SPAN}")
+        got = row.select(secrets._outside(F.col("t"), F.col("b")).alias("o")).first().o
+        assert [(s.start, s.end) for s in got] == [(a, b) for a, b in tokens if not any(c < b and a < d for c, d in base)]
