@@ -94,8 +94,10 @@ def samples(docs: DataFrame, labels: DataFrame, max_docs: int = MAX_DOCS) -> tup
     """`word`: random strings and ordinary identifiers of labelled documents."""
     known = labels.where("quality in (0, 1) and doc_id is not null").groupBy("doc_id").agg(F.max("quality").alias("quality"))
     chosen = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_docs).select(F.col("doc_id").alias("_id"), "quality")
-    sample = docs.select(F.col("doc_id").cast("bigint").alias("_id"), text_of().alias("text")).join(F.broadcast(chosen), "_id")
-    random = sample.where(F.col("text").rlike(f"{ASSIGN}|{ACCESS}|{HEX}")).select(F.explode(base_spans(F.col("text"))).alias("s")).select(F.col("s.value").alias("word"))
+    both = docs.select(F.col("doc_id").cast("bigint").alias("_id"), text_of().alias("_text")).join(F.broadcast(chosen), "_id")
+    # a text that depends on the label keeps the patterns behind the join, away from the documents outside the sample
+    sample = both.select("quality", F.when(F.col("quality") >= 0, F.col("_text")).alias("text"))
+    random = sample.select(F.explode(base_spans(F.col("text"))).alias("s")).select(F.col("s.value").alias("word"))
     words = sample.where("quality = 1").select(F.explode(F.split("text", GAP)).alias("word"))
     plain = words.where((F.char_length("word") >= 6) & ~F.col("word").rlike(f"{ASSIGN}|{ACCESS}|{HEX}"))
     return random, plain.select(F.explode(F.array("word", F.upper("word"))).alias("word"))  # shouting is ordinary too
