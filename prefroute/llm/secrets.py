@@ -79,28 +79,31 @@ def base_spans(text: Column) -> Column:
 
 
 def _steps(words: DataFrame) -> DataFrame:
-    """Counts of pairs of neighbouring characters (codes under 128) over a column `word`."""
+    """Counts of pairs of neighbouring characters (codes under 128) over words that occur `n` times."""
     codes = F.transform(F.split("word", ""), lambda c: F.ascii(c))
     return (
-        words.select(F.filter(codes, lambda c: (c > 0) & (c < 128)).alias("c"))
+        words.select(F.filter(codes, lambda c: (c > 0) & (c < 128)).alias("c"), "n")
         .where(F.size("c") > 1)
-        .select(F.explode(F.transform(F.sequence(F.lit(1), F.size("c") - 1), lambda i: F.element_at("c", i) * 128 + F.element_at("c", i + 1))).alias("step"))
+        .select(F.explode(F.transform(F.sequence(F.lit(1), F.size("c") - 1), lambda i: F.element_at("c", i) * 128 + F.element_at("c", i + 1))).alias("step"), "n")
         .groupBy("step")
-        .count()
+        .agg(F.sum("n").alias("n"))
     )
 
 
 def samples(docs: DataFrame, labels: DataFrame, max_docs: int = MAX_DOCS) -> tuple[DataFrame, DataFrame]:
-    """`word`: random strings and ordinary identifiers of labelled documents."""
+    """`word`, `n`: random strings and ordinary identifiers of labelled documents and how often they occur. Words are
+    counted first, so that patterns and characters are looked at once per different word."""
     known = labels.where("quality in (0, 1) and doc_id is not null").groupBy("doc_id").agg(F.max("quality").alias("quality"))
     chosen = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_docs).select(F.col("doc_id").alias("_id"), "quality")
     both = docs.select(F.col("doc_id").cast("bigint").alias("_id"), text_of().alias("_text")).join(F.broadcast(chosen), "_id")
     # a text that depends on the label keeps the patterns behind the join, away from the documents outside the sample
     sample = both.select("quality", F.when(F.col("quality") >= 0, F.col("_text")).alias("text"))
-    random = sample.select(F.explode(base_spans(F.col("text"))).alias("s")).select(F.col("s.value").alias("word"))
-    words = sample.where("quality = 1").select(F.explode(F.split("text", GAP)).alias("word"))
-    plain = words.where((F.char_length("word") >= 6) & ~F.col("word").rlike(f"{ASSIGN}|{ACCESS}|{HEX}"))
-    return random, plain.select(F.explode(F.array("word", F.upper("word"))).alias("word"))  # shouting is ordinary too
+    counted = lambda rows: rows.groupBy("word").agg(F.count(F.lit(1)).alias("n"))
+    random = counted(sample.select(F.explode(base_spans(F.col("text"))).alias("s")).select(F.col("s.value").alias("word")))
+    words = counted(sample.where("quality = 1").select(F.explode(F.split("text", GAP)).alias("word")))
+    once = F.when(F.col("n") > 0, F.col("word"))  # likewise behind the count
+    plain = words.where((F.char_length("word") >= 6) & ~once.rlike(f"{ASSIGN}|{ACCESS}|{HEX}"))
+    return random, plain.select(F.explode(F.array("word", F.upper("word"))).alias("word"), "n")  # shouting is ordinary too
 
 
 def train(docs: DataFrame, labels: DataFrame, max_docs: int = MAX_DOCS, even: float = 0.5, strange: float = 0.1, smooth: float = 0.5) -> list[float]:
