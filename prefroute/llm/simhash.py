@@ -115,16 +115,16 @@ def links(points: DataFrame, radius: int = RADIUS, hot: int = 128, extra: int |
     extra = extra or max(3, fineness(points.count(), radius))
     cell = points.select("fp", unary_counts(F.col("fp")).alias("u"), F.posexplode(F.array(*[F.lit(m) for m in grids(radius, extra)])).alias("grid", "mask")).select("fp", "u", "grid", F.col("u").bitwiseAND(F.col("mask")).alias("cell"))
     crowded = materialise(cell.groupBy("grid", "cell").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > hot))
-    calm = cell.join(crowded, ["grid", "cell"], "left_anti")
+    calm = cell.join(crowded.hint("merge"), ["grid", "cell"], "left_anti")
     a, b = calm.select("grid", "cell", F.col("fp").alias("a"), F.col("u").alias("ua")), calm.select("grid", "cell", F.col("fp").alias("b"), F.col("u").alias("ub"))
     near = (
-        a.join(b, (a["grid"] == b["grid"]) & (a["cell"] == b["cell"]) & (F.col("a") < F.col("b")) & (F.bit_count(F.col("ua").bitwiseXOR(F.col("ub"))) <= radius) & (F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= radius))
+        a.join(b.hint("merge"), (a["grid"] == b["grid"]) & (a["cell"] == b["cell"]) & (F.col("a") < F.col("b")) & (F.bit_count(F.col("ua").bitwiseXOR(F.col("ub"))) <= radius) & (F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= radius))
         .select("a", "b")
     )
     slices = F.ceil(F.col("n") / SLICE).cast("int")
     own = F.pmod(F.xxhash64("fp"), F.col("slices")).cast("int")
     dealt = (
-        cell.join(crowded, ["grid", "cell"])
+        cell.join(crowded.hint("merge"), ["grid", "cell"])
         .withColumn("slices", slices)
         .withColumn("own", own)
         .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("slices") - 1)))
@@ -143,13 +143,13 @@ def grouped(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     fps = materialise(fingerprints(docs, keep))
     points = materialise(fps.groupBy("fp").agg(F.min("doc_id").alias("least"), F.count(F.lit(1)).alias("n")))
     roots = components(links(points.select("fp")))
-    rooted = materialise(points.join(roots, points["fp"] == roots["node"], "left").select("fp", "least", "n", F.coalesce("root", "fp").alias("root")))
+    rooted = materialise(points.join(roots.hint("merge"), points["fp"] == roots["node"], "left").select("fp", "least", "n", F.coalesce("root", "fp").alias("root")))
     named = rooted.groupBy("root").agg(F.min("least").alias("component_id"))
-    told = materialise(rooted.join(named, "root").select("fp", "root", "component_id", "n"))
+    told = materialise(rooted.join(named.hint("merge"), "root").select("fp", "root", "component_id", "n"))
     rows = points.agg(F.sum("n")).first()[0] or 0
     many = F.col("n") > max(SLICE, rows // MOST_HOT)  # so at most MOST_HOT fingerprints
     hot = F.broadcast(told.where(many).drop("n"))
-    return fps.join(hot, "fp").unionByName(fps.join(hot, "fp", "left_anti").join(told.where(~many).drop("n"), "fp"))
+    return fps.join(hot, "fp").unionByName(fps.join(hot, "fp", "left_anti").join(told.where(~many).drop("n").hint("merge"), "fp"))
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
@@ -158,7 +158,7 @@ def keep_one(docs: DataFrame) -> DataFrame:
     g = grouped(docs.select("doc_id", mark, "text"), ("doc_id", "_mark"))
     first = g.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "_mark")).alias("k")).select(F.col("k.doc_id").alias("_id"), F.col("k._mark").alias("_m"))
     rows = whole_rows(docs, "doc_id", mark)
-    return rows.join(first, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_mark") == F.col("_m")), "left_semi").dropDuplicates(["doc_id", "_mark"]).select("_row.*")
+    return rows.join(first.hint("merge"), F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_mark") == F.col("_m")), "left_semi").dropDuplicates(["doc_id", "_mark"]).select("_row.*")
 
 
 def digest(docs: DataFrame) -> DataFrame:

@@ -5,6 +5,7 @@ from itertools import combinations
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 from xxhash import xxh64_intdigest
 
 from prefroute.llm import simhash, substrings
@@ -181,3 +182,13 @@ def test_colliding_window_hashes_are_told_apart():
     for rolling in (substrings.Rolling(), Colliding()):
         got = substrings._repeated(load, 13, rolling).tolist()
         assert {(o, m, i) for o, m, f, e in got for i in range(f, e)} == want
+
+
+def test_only_hot_fingerprints_are_broadcast(spark):
+    """Tables in proportion to the documents are merged: broadcast, each of them would pass through the driver."""
+    docs = spark.createDataFrame([(i, f"some words of text {i % 7} and more {i % 3}") for i in range(60)], "doc_id bigint, text string")
+    plan = lambda df: df._jdf.queryExecution().executedPlan().toString()
+    points = spark.range(50).select((F.col("id") * 977).alias("fp"))
+    assert "BroadcastHashJoin" not in plan(simhash.links(points))
+    told = plan(simhash.grouped(docs))
+    assert told.count("BroadcastHashJoin") == 2 and "SortMergeJoin" in told
