@@ -116,7 +116,9 @@ def test_accuracy(spark):
 
 
 def test_published_arithmetic(spark):
-    points = {(r.dataset, r.base): r.points for r in catalog.QUERIES["a_improvement"](spark, "").collect()}
+    means = {(data, method): sum(four) / 4 for data, method, *four in catalog.PUBLISHED}
+    given = spark.createDataFrame([(f"{data} {method}", m) for (data, method), m in means.items()], "method string, mean double")
+    points = {(data, base): evaluate.improvement(given, f"{data} {base}", f"{data} PREF").first().points for data, base in means if base != "PREF"}
     for key, want in {("BJ", "SD"): 38.9, ("BJ", "MF-ROUTE"): 8.5, ("SZ", "SD"): 38.6, ("SZ", "MF-ROUTE"): 11.5, ("BJ", "PREF-noTD"): 5.6, ("SZ", "PREF-noTD"): 5.1}.items():
         assert abs(points[key] - want) <= 0.1
     rows = {r.dataset: r for r in evaluate.cost_model(spark, [("BJ", 22, 26123), ("SZ", 274, 677068)]).collect()}
