@@ -281,3 +281,17 @@ def test_functions_for_points_and_paths(spark):
     fn.register(spark)
     rows = spark.sql("select * from route_steps(array(12, 25, 56))").collect()
     assert [tuple(r) for r in rows] == [(0, 12, 25), (1, 25, 56), (2, 56, None)]
+
+
+def test_wide_lattices_have_wide_ids_and_runs_count_what_routes_count(spark):
+    for width, kind in ((7, "int"), (245, "bigint")):
+        rows = [(trip, trip % 3, trip % 2, k, (trip * 7919 + k * k * 104729 + width * (k // 2)) % width**2) for trip in range(40) for k in range(6)]
+        rows += [(100, 1, 0, k, v) for k, v in enumerate((0, 2, 4, 1, 1, 1 + 3 * width, 1 + 5 * width, 1))] + [(101, 1, 0, k, width**2 - 1 - k * width) for k in range(4)]
+        stops = spark.createDataFrame(rows, "trip bigint, user bigint, t int, pos int, v int")
+        net = network.lattice(spark, width)
+        freq = behavior.frequencies(preprocess.bridge_lattice(stops, width).join(stops.select("trip", "user", "t").distinct(), "trip"))
+        runs, turns = behavior.lattice_runs(stops, width)
+        told = behavior.lattice_totals(runs, turns, width)
+        assert dict(net.dtypes)["seg"] == dict(told.dtypes)["b"] == dict(freq.dtypes)["a"] == kind
+        assert {tuple(r) for r in told.collect()} == {tuple(r) for r in temporal.behavior_totals(freq).select(*told.columns).collect()}
+        assert behavior.lattice_profile(runs, turns, width, net).first() == behavior.matrix_profile(freq, net).first()
