@@ -295,3 +295,19 @@ def test_wide_lattices_have_wide_ids_and_runs_count_what_routes_count(spark):
         assert dict(net.dtypes)["seg"] == dict(told.dtypes)["b"] == dict(freq.dtypes)["a"] == kind
         assert {tuple(r) for r in told.collect()} == {tuple(r) for r in temporal.behavior_totals(freq).select(*told.columns).collect()}
         assert behavior.lattice_profile(runs, turns, width, net).first() == behavior.matrix_profile(freq, net).first()
+
+
+def test_fixed_steps_need_no_proof_of_convergence(spark):
+    ub = spark.createDataFrame([(u, 0, 1.0) for u in range(22)], "uid bigint, bid bigint, f double")
+    for form in ("pair", "kernel"):
+        assert {round(r.score, 9) for r in rwr.rwr_bipartite(ub, 0.5, None, form, max_iter=2).scores.collect()} == {0.25}
+    assert rwr.rwr_full(ub, 0.5, None, 2).scores.count() == 22
+
+
+def test_matrices_are_not_broadcast_by_their_file_size(spark):
+    ub = toy(spark)
+    joins = [rwr.walks(ub), rwr.walks(ub, "two_sided"), rwr.rwr_bipartite(ub, 0.5, None, "pair", max_iter=3).scores, rwr.scores_to_counts(ub.withColumnRenamed("f", "score"), ub)]
+    for df in joins:
+        assert "BroadcastHashJoin" not in df._jdf.queryExecution().executedPlan().toString()
+    dots = cf.item_similarity(ub)._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin [uid" in dots
