@@ -311,3 +311,17 @@ def test_matrices_are_not_broadcast_by_their_file_size(spark):
         assert "BroadcastHashJoin" not in df._jdf.queryExecution().executedPlan().toString()
     dots = cf.item_similarity(ub)._jdf.queryExecution().executedPlan().toString()
     assert "SortMergeJoin [uid" in dots
+
+
+def test_rows_of_unseen_segments_are_not_shuffled(spark):
+    """Shuffles lie under the join with the network: what it makes is not dealt again, by (user, t) or by segment."""
+    net = network.lattice(spark, 3)
+    q = spark.createDataFrame([(1, 7, 0), (2, 7, 0), (3, 8, 1)], "qid int, user int, t int")
+    f = spark.createDataFrame([(7, "T", 1, 11, 0, 2.0), (7, "T", 1, 13, 0, 1.0), (9, "T", 1, 11, 0, 5.0)], "user int, kind string, a int, b int, t int, f double")
+    p = probability.transition_probability(f, network.line_graph(net), q, 0.5)
+    got = {(r.user, r.seg_i, r.seg_j): r.p for r in p.collect()}
+    fan = network.line_graph(net).where("a = 1").count()
+    assert len(got) == 2 * network.line_graph(net).count() and abs(got[7, 1, 11] - 2.5 / (3 + 0.5 * fan)) < 1e-12 and abs(got[8, 1, 11] - 1 / fan) < 1e-12
+    plan = p._jdf.queryExecution().executedPlan().toString()
+    assert "Window" not in plan and "Exchange" not in plan[: plan.index("NestedLoopJoin")]
+    assert probability.transition_probability(f, network.line_graph(net), q, 0.5, ("qid",)).groupBy("qid").count().count() == 3
