@@ -325,3 +325,17 @@ def test_rows_of_unseen_segments_are_not_shuffled(spark):
     plan = p._jdf.queryExecution().executedPlan().toString()
     assert "Window" not in plan and "Exchange" not in plan[: plan.index("NestedLoopJoin")]
     assert probability.transition_probability(f, network.line_graph(net), q, 0.5, ("qid",)).groupBy("qid").count().count() == 3
+
+
+def test_matching_searches_once_from_a_vertex(spark):
+    """A search serves all readings with its limit or a lower one, also after others were dropped; trips do not mix."""
+    roads = search.Roads([(1, 0, 1, 5.0), (2, 1, 2, 5.0), (3, 2, 0, 5.0)])
+    reached, asked = preprocess.Reached(roads), []
+    reached.search = lambda s, m: asked.append(s) or preprocess.Reached.search(reached, s, m)
+    assert [reached.within(0, m).get(1) for m in (6.0, 5.0, 9.0)] == [5.0] * 3 and reached.within(0, 20.0) == {0: 0.0, 1: 5.0, 2: 10.0} and asked == [0, 0]
+    net = spark.createDataFrame([(1, 0, 1, 100.0), (2, 1, 0, 100.0)], network.SEGMENTS)
+    geo = preprocess.with_geometry(net, spark.createDataFrame([(0, 0.0, 0.0), (1, 100.0, 0.0)], "v int, x_m double, y_m double"))
+    readings = spark.createDataFrame([(t, k, 10 * i + k, 20.0 + 30 * k, 5.0) for i, t in enumerate((None, "a", "b")) for k in range(3)], "trip string, seq int, rid bigint, x_m double, y_m double")
+    got = preprocess.match_viterbi(readings, geo, net)
+    assert "FlatMapGroups" not in got._jdf.queryExecution().executedPlan().toString()
+    assert sorted((str(r.trip), r.rid, r.seg) for r in got.collect()) == sorted((str(t), 10 * i + k, 1) for i, t in enumerate((None, "a", "b")) for k in range(3))
