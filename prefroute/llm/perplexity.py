@@ -1,13 +1,13 @@
 """Quality classifier: interpolated modified Kneser-Ney trigrams of trusted text, and perplexity by count joins.
 
-Training: labelled good documents in order of a hash, at most `max_docs` documents and `max_tokens` words of one half
-of them, and a hundredth of those words from one document (documented bounds); all of the other half sets the limits. Counts, continuation counts, discounts and back-off
+Training: every word of one half of the labelled good documents, by a hash; all of the other half sets the limits. A bounded
+sample (`trusted`) is taken only where `max_docs` or `max_tokens` is given. Counts, continuation counts, discounts and back-off
 weights are all DataFrame aggregates and joins over 64-bit word hashes.
 
-Scoring: the trigrams of every document meet three count tables (trigrams, bigrams, words) in joins on their hash. The
-training bound is a bound on the tables, so they are packed as sorted arrays, cut into shards by the top bits of the hash, and
-broadcast; each batch of documents is joined to them shard by shard and nothing is shuffled. Tables of over
-`max_broadcast` rows (with larger bounds) stay DataFrames, sharded by hash and joined by shuffle. The result is the same.
+Scoring: the trigrams of every document meet three count tables (trigrams, bigrams, words) in joins on their hash. Tables of up
+to `max_broadcast` rows are packed as sorted arrays, cut into shards by the top bits of the hash, and broadcast; each batch of
+documents is joined to them shard by shard and nothing is shuffled. Larger tables stay DataFrames, sharded by hash and joined by
+shuffle. The result is the same.
 
 Verdict: mean negative log-likelihood a word, less two standard errors so that short texts are not condemned by chance,
 against a quantile by language of the trusted half. Languages with under `least` trusted documents, and null, take the
@@ -240,7 +240,7 @@ def good_ids(labels: DataFrame) -> DataFrame:
 
 
 def trusted(docs: DataFrame, labels: DataFrame, max_docs: int = MAX_DOCS, max_tokens: int = MAX_TOKENS) -> tuple[DataFrame, DataFrame]:
-    """Rows (doc_id, lang, mark, h) of the training half, and the doc_ids of the half that sets the limits."""
+    """A sample of the training half as rows (doc_id, lang, mark, h), and the doc_ids of the half that sets the limits."""
     good = good_ids(labels).withColumn("r", F.xxhash64("doc_id"))
     chosen = good.where("pmod(r, 2) = 0").orderBy("r", "doc_id").limit(max_docs)
     held = good.where("pmod(r, 2) = 1").select("doc_id")
@@ -252,6 +252,13 @@ def trusted(docs: DataFrame, labels: DataFrame, max_docs: int = MAX_DOCS, max_to
     return rows.join(F.broadcast(taken), ["doc_id", "mark"]).withColumn("h", F.slice("h", F.lit(1), F.col("taken") + 2)).drop("taken"), held
 
 
+def halves(docs: DataFrame, labels: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """As trusted, with every word of the training half."""
+    good = good_ids(labels)
+    first = F.pmod(F.xxhash64("doc_id"), F.lit(2)) == 0
+    return keyed(docs.join(good.where(first), "doc_id", "left_semi")), good.where(~first)
+
+
 def adjusted():
     """The mean less two standard errors; the spread of a few words says little, so it has a floor."""
     return F.col("nll") - 2 * F.greatest(F.col("spread"), F.lit(LEAST_SPREAD)) / F.sqrt("n_words")
@@ -268,8 +275,8 @@ def limits(scores: DataFrame, quantile: float = QUANTILE, least: int = LEAST) ->
 
 
 def learned(docs: DataFrame, labels: DataFrame, **how) -> tuple[Model | None, DataFrame]:
-    """The model, and the doc_ids that set the limits."""
-    training, held = trusted(docs, labels, **how)
+    """The model, and the doc_ids that set the limits. how: the bounds of a sample; without them all of the half counts."""
+    training, held = trusted(docs, labels, **how) if how else halves(docs, labels)
     model = fit(trigrams(training, "doc_id").where("w is not null").select("u", "v", "w"))
     if model is None and not keyed(docs).where(F.size("h") > 2).join(good_ids(labels), "doc_id", "left_semi").isEmpty():
         raise ValueError("trusted documents exist, but none of them can train: the training half or its sample is empty")

@@ -90,6 +90,18 @@ def test_the_sample_takes_its_800_000_words(spark):
     assert sum(sizes) == 800_000 and len(sizes) == 1778
 
 
+def test_the_whole_half_is_counted(spark):
+    """Beyond 4,000 documents and 800,000 words, and all of a long text: the counts are those of every trusted word."""
+    texts = {i: ("a b c d e " * 4000 if i < 20 else f"a b w{i}") for i in range(10_000)}
+    docs = frame(spark, [(i, t, "en", "a") for i, t in texts.items()])
+    labels = spark.createDataFrame([(i, 1, 0) for i in texts], "doc_id bigint, quality int, toxic int")
+    half = [r[0] for r in spark.sql("select id from range(10000) where pmod(xxhash64(id), 2) = 0").collect()]
+    training, held = perplexity.halves(docs, labels)
+    assert training.selectExpr("sum(size(h) - 2)").first()[0] == sum(len(texts[i].split()) for i in half) and held.count() == 10_000 - len(half)
+    rows = {t for i in half for w in [texts[i].split()] for t in zip(["", "", *w], ["", *w], w, strict=False)}
+    assert perplexity.learned(docs, labels)[0].rows == len(rows)
+
+
 def test_all_held_labels_set_the_limits(spark):
     rng = random.Random(10)
     held = [r[0] for r in spark.sql("select id from range(400) where pmod(xxhash64(id), 2) = 1 order by xxhash64(id)").collect()]
