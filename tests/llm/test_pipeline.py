@@ -1,6 +1,8 @@
 from collections import defaultdict
 from itertools import combinations
 
+import pytest
+
 import corpus_pipeline
 from prefroute.llm import contamination, perplexity
 
@@ -89,3 +91,10 @@ def test_stages_equal_brute_force(spark, tmp_path):
         taken[source], sizes[source], target[source] = taken[source] + r.taken, sizes[source] + size, r.target
     want = shared(sizes)
     assert all(abs(target[s] - want[s]) < 1e-6 * max(1, want[s]) and abs(taken[s] - want[s]) <= 1 for s in sizes)
+
+
+def test_the_quality_stage_takes_no_sample(spark, monkeypatch):
+    monkeypatch.setattr(corpus_pipeline.perplexity, "trusted", lambda *_, **__: pytest.fail("a sample was taken"))
+    d = "/root/testdata/sf0.001"
+    docs = spark.read.parquet(f"{d}/documents.parquet")
+    assert 0 < corpus_pipeline.good(spark, docs, d).count() <= docs.count()
