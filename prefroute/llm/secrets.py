@@ -4,7 +4,7 @@ Base kinds are the patterns of assignments, access keys and hexadecimal strings.
 random: two first-order character Markov models, one of random strings and one of ordinary identifiers, give a
 log-likelihood ratio, and a token counts as `random` where the ratio is high in all and per character.
 
-Training samples are documents with a quality label, at most `max_docs` of them in order of a hash (a documented bound):
+Training samples are all documents with a quality label (at most `max_docs` of them in order of a hash, where it is given):
 random strings are the values that the base patterns find in them, ordinary identifiers the other words of the good
 ones. The random model is half the counts and half even over the characters of a token, so that alphabets the sample
 lacks are not ruled out; the ordinary model falls back on its single characters, and a tenth of it is even, so that a
@@ -33,7 +33,6 @@ CANDIDATE = r"(?<![A-Za-z0-9+/_-])[A-Za-z0-9+/_-]{16,}={0,2}"
 TOKEN_CHARS = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-"
 SPAN = "array<struct<start:bigint,rank:int,kind:string,end:bigint,value:string>>"
 LEAST_TOTAL, LEAST_PER_STEP, LETTERS_PER_STEP = 8.0, 0.35, 1.25  # words run together have letters only, so those need more
-MAX_DOCS = 20_000
 RUN = 256
 
 
@@ -90,12 +89,12 @@ def _steps(words: DataFrame) -> DataFrame:
     )
 
 
-def samples(docs: DataFrame, labels: DataFrame, max_docs: int = MAX_DOCS) -> tuple[DataFrame, DataFrame]:
+def samples(docs: DataFrame, labels: DataFrame, max_docs: int | None = None) -> tuple[DataFrame, DataFrame]:
     """`word`, `n`: random strings and ordinary identifiers of labelled documents and how often they occur. Words are
     counted first, so that patterns and characters are looked at once per different word."""
     known = labels.where("quality in (0, 1) and doc_id is not null").groupBy("doc_id").agg(F.max("quality").alias("quality"))
-    chosen = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_docs).select(F.col("doc_id").alias("_id"), "quality")
-    both = docs.select(F.col("doc_id").cast("bigint").alias("_id"), text_of().alias("_text")).join(F.broadcast(chosen), "_id")
+    chosen = F.broadcast(known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_docs)) if max_docs is not None else known
+    both = docs.select(F.col("doc_id").cast("bigint").alias("_id"), text_of().alias("_text")).join(chosen.withColumnRenamed("doc_id", "_id"), "_id")
     # a text that depends on the label keeps the patterns behind the join, away from the documents outside the sample
     sample = both.select("quality", F.when(F.col("quality") >= 0, F.col("_text")).alias("text"))
     counted = lambda rows: rows.groupBy("word").agg(F.count(F.lit(1)).alias("n"))
@@ -106,7 +105,7 @@ def samples(docs: DataFrame, labels: DataFrame, max_docs: int = MAX_DOCS) -> tup
     return random, plain.select(F.explode(F.array("word", F.upper("word"))).alias("word"), "n")  # shouting is ordinary too
 
 
-def train(docs: DataFrame, labels: DataFrame, max_docs: int = MAX_DOCS, even: float = 0.5, strange: float = 0.1, smooth: float = 0.5) -> list[float]:
+def train(docs: DataFrame, labels: DataFrame, max_docs: int | None = None, even: float = 0.5, strange: float = 0.1, smooth: float = 0.5) -> list[float]:
     """Log-likelihood ratios of random against ordinary for 128 x 128 character steps."""
     tables = []
     for words in samples(docs, labels, max_docs):

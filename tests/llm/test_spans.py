@@ -124,6 +124,15 @@ def test_models_come_from_labelled_samples(spark):
     assert secrets.train(frame(spark, rows), marks.limit(0)) == [0.0] * (128 * 128)
 
 
+def test_all_labelled_documents_train(spark):
+    """Beyond 20,000 labelled documents: each of them gives its words and its random strings."""
+    n = 20_400
+    docs = spark.range(n).selectExpr("id as doc_id", "concat('number', id, ' secret=Value', 10000 + id) as text")
+    marks = spark.range(n).selectExpr("id as doc_id", "1 as quality", "0 as toxic")
+    random, plain = secrets.samples(docs, marks)
+    assert random.count() == n and plain.count() == 2 * n
+
+
 def test_a_text_with_many_secrets(spark):
     text = " ".join(f"token={i:08d}" for i in range(30_000))
     got = secrets.secret_spans(frame(spark, [(1, text, "en", "a")]), labelled(spark, [])).first().spans
