@@ -35,6 +35,11 @@ def whole_rows(docs: DataFrame, *keep: Column | str) -> DataFrame:
     return docs.select(*keep, F.struct("*").alias("_row"))
 
 
+def beside_texts(ids: DataFrame, most: int = 2_000_000) -> DataFrame:
+    """Labelled ids for a join with texts: up to `most` are broadcast, so that no text is moved, more are left to Spark."""
+    return F.broadcast(ids) if ids.limit(most + 1).count() <= most else ids
+
+
 def words_of(raw: bytes) -> list[bytes]:
     """bytes.split() cuts at exactly the six ASCII blanks above."""
     return raw.split()

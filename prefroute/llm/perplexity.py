@@ -1,13 +1,13 @@
 """Quality classifier: interpolated modified Kneser-Ney trigrams of trusted text, and perplexity by count joins.
 
 Training: every word of one half of the labelled good documents, by a hash; all of the other half sets the limits. A bounded
-sample (`trusted`) is taken only where `max_docs` or `max_tokens` is given. Counts, continuation counts, discounts and back-off
-weights are all DataFrame aggregates and joins over 64-bit word hashes.
+sample (`trusted`) is taken only where `max_docs` or `max_tokens` is given. The counts of the whole half are made and kept in
+files (see `filed`). Those of a sample, of over `filed.MAX_ROWS` trigrams, or where tasks cannot open the shared folder, are
+DataFrame aggregates and joins over 64-bit word hashes.
 
-Scoring: the trigrams of every document meet three count tables (trigrams, bigrams, words) in joins on their hash. Tables of up
-to `max_broadcast` rows are packed as sorted arrays, cut into shards by the top bits of the hash, and broadcast; each batch of
-documents is joined to them shard by shard and nothing is shuffled. Larger tables stay DataFrames, sharded by hash and joined by
-shuffle. The result is the same.
+Scoring: each batch of documents meets the files bucket by bucket and nothing is shuffled. Tables made as DataFrames (trigrams,
+bigrams, words) are met in joins on their hash: up to `max_broadcast` rows are packed as sorted arrays, cut into shards by the
+top bits of the hash, and broadcast; larger ones are sharded by hash and joined by shuffle. The result is the same.
 
 Verdict: mean negative log-likelihood a word, less two standard errors so that short texts are not condemned by chance,
 against a quantile by language of the trusted half. Languages with under `least` trusted documents, and null, take the
@@ -30,14 +30,14 @@ from pyspark.sql import Window as W
 
 from prefroute.session import materialise
 
-from .common import extended, map_arrow, text_of, whole_rows, word_list
+from . import filed
+from .common import beside_texts, extended, map_arrow, text_of, whole_rows, word_list
+from .filed import chained
 
 MAX_DOCS, MAX_TOKENS, MAX_BROADCAST = 4000, 800_000, 3_000_000
 QUANTILE, LEAST, LEAST_SPREAD = 0.995, 40, 3.5
 START = 0  # the id of what stands before a text
 SHARD_BITS = 6
-# fixed values: the multipliers of XXH64
-_P1, _P2, _P3, _P4, _P5 = (np.uint64(x) for x in (0x9E3779B185EBCA87, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x85EBCA77C2B2AE63, 0x27D4EB2F165667C5))
 
 
 def keyed_hashes():
@@ -60,13 +60,7 @@ def trigrams(rows: DataFrame, *keep: str) -> DataFrame:
 
 def _discounts(counts: DataFrame, column: str) -> tuple[float, float, float]:
     """Modified Kneser-Ney discounts from the counts of counts one to four."""
-    n = [float(x or 0) for x in counts.agg(*[F.sum((F.col(column) == k).cast("long")) for k in (1, 2, 3, 4)]).first()]
-    y = n[0] / (n[0] + 2 * n[1]) if n[0] else 0.5
-    out = []
-    for k in (1, 2, 3):
-        d = k - (k + 1) * y * n[k] / n[k - 1] if n[k - 1] else k * 0.5
-        out.append(min(max(d, 0.05), k - 0.05 * k))
-    return tuple(out)
+    return filed.discounts([float(x or 0) for x in counts.agg(*[F.sum((F.col(column) == k).cast("long")) for k in (1, 2, 3, 4)]).first()])
 
 
 def _smoothed(counts: DataFrame, column: str, context: list[str]) -> tuple[DataFrame, DataFrame]:
@@ -109,16 +103,6 @@ def fit(tokens: DataFrame) -> Model | None:
     return Model(materialise(tri), materialise(bi_table), materialise(uni_table), math.log(unknown), rows)
 
 
-def chained(values: np.ndarray, seed: np.ndarray | int) -> np.ndarray:
-    """XXH64 of 64-bit values after a seed: the hash that the tables are keyed by, one column at a time."""
-    turn = lambda x, k: (x << np.uint64(k)) | (x >> np.uint64(64 - k))
-    h = (np.uint64(seed) if isinstance(seed, int) else seed) + _P5 + np.uint64(8)
-    h = turn(h ^ (turn(values * _P2, 31) * _P1), 27) * _P1 + _P4
-    h = (h ^ (h >> np.uint64(33))) * _P2
-    h = (h ^ (h >> np.uint64(29))) * _P3
-    return h ^ (h >> np.uint64(32))
-
-
 class Shards:
     """A count table as sorted hashes and float columns, with the bounds of its shards by the top bits of the hash."""
 
@@ -191,12 +175,22 @@ class Packed:
         return n, mean, np.where(n > 0, spread, np.nan)
 
 
-def scored(rows: DataFrame, model: Model, max_broadcast: int = MAX_BROADCAST) -> DataFrame:
+def moved(model: Model | filed.Filed, max_broadcast: int = MAX_BROADCAST) -> bool:
+    """Whether texts meet the tables by shuffle."""
+    return not isinstance(model, filed.Filed) and model.rows > max_broadcast
+
+
+def shipped(rows: DataFrame, model: Model | filed.Filed):
+    """What scores lists of word hashes in tasks."""
+    return rows.sparkSession.sparkContext.broadcast(model if isinstance(model, filed.Filed) else Packed(model))
+
+
+def scored(rows: DataFrame, model: Model | filed.Filed, max_broadcast: int = MAX_BROADCAST) -> DataFrame:
     """doc_id, lang, mark, copies, n_words, nll (mean a word), spread (standard deviation): one row per row, or, from
     tables too large to broadcast, one per distinct row, which stands for `copies` of them."""
-    if model.rows > max_broadcast:
+    if moved(model, max_broadcast):
         return joined(rows, model)
-    shared = rows.sparkSession.sparkContext.broadcast(Packed(model))
+    shared = shipped(rows, model)
     plain = rows.select("doc_id", "lang", "mark", "h")
     schema = extended(plain.drop("h").schema, "copies", "bigint")
     for name, kind in (("n_words", "bigint"), ("nll", "double"), ("spread", "double")):
@@ -256,7 +250,7 @@ def halves(docs: DataFrame, labels: DataFrame) -> tuple[DataFrame, DataFrame]:
     """As trusted, with every word of the training half."""
     good = good_ids(labels)
     first = F.pmod(F.xxhash64("doc_id"), F.lit(2)) == 0
-    return keyed(docs.join(good.where(first), "doc_id", "left_semi")), good.where(~first)
+    return keyed(docs.join(beside_texts(good.where(first)), "doc_id", "left_semi")), good.where(~first)
 
 
 def adjusted():
@@ -274,10 +268,20 @@ def limits(scores: DataFrame, quantile: float = QUANTILE, least: int = LEAST) ->
     return {r.lang: r.q for r in q(known.where("lang is not null").groupBy("lang")).collect() if r.n >= least}, everything.q
 
 
-def learned(docs: DataFrame, labels: DataFrame, **how) -> tuple[Model | None, DataFrame]:
+def counted(docs: DataFrame, labels: DataFrame, training: DataFrame) -> filed.Filed | None:
+    """The model in files; None without words, and beyond the trigrams that files are read for."""
+    first = F.pmod(F.xxhash64("doc_id"), F.lit(2)) == 0
+    chars = docs.join(beside_texts(good_ids(labels).where(first)), "doc_id", "left_semi").agg(F.coalesce(F.sum(F.char_length("text")), F.lit(0))).first()[0]
+    model = filed.fit(training, chars)
+    return model if model is not None and model.rows <= filed.MAX_ROWS else None
+
+
+def learned(docs: DataFrame, labels: DataFrame, **how) -> tuple[Model | filed.Filed | None, DataFrame]:
     """The model, and the doc_ids that set the limits. how: the bounds of a sample; without them all of the half counts."""
     training, held = trusted(docs, labels, **how) if how else halves(docs, labels)
-    model = fit(trigrams(training, "doc_id").where("w is not null").select("u", "v", "w"))
+    model = counted(docs, labels, training) if not how and filed.reachable(docs.sparkSession) else None
+    if model is None:
+        model = fit(trigrams(training, "doc_id").where("w is not null").select("u", "v", "w"))
     if model is None and not keyed(docs).where(F.size("h") > 2).join(good_ids(labels), "doc_id", "left_semi").isEmpty():
         raise ValueError("trusted documents exist, but none of them can train: the training half or its sample is empty")
     return model, held
@@ -313,12 +317,12 @@ def keep_good(docs: DataFrame, labels: DataFrame, max_broadcast: int = MAX_BROAD
     if model is None:
         return docs.where(F.size(word_list(text_of())) > 0)
     scores = materialise(scored(keyed(docs), model, max_broadcast))
-    if model.rows > max_broadcast:
+    if moved(model, max_broadcast):
         bad = verdicts(scores, held).where(~F.col("kept")).select(F.col("doc_id").alias("_id"), F.col("mark").alias("_bad"), F.col("lang").alias("_lang"))
         rows = whole_rows(docs, "doc_id", "lang", F.xxhash64(text_of()).alias("_mark"))
         return rows.join(bad, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_mark") == F.col("_bad")) & F.col("lang").eqNullSafe(F.col("_lang")), "left_anti").select("_row.*")
     cut = cuts(*limits(materialise(scores.join(held, "doc_id", "left_semi"))))
-    shared = docs.sparkSession.sparkContext.broadcast(Packed(model))
+    shared = shipped(docs, model)
     rows = whole_rows(docs, cut.alias("cut"), keyed_hashes().alias("h"))
 
     def step(batches):

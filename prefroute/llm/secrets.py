@@ -22,7 +22,7 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import GAP, text_of, whole_rows
+from .common import GAP, beside_texts, text_of, whole_rows
 
 # fixed values: the base patterns
 ASSIGN = r"""(?i:(password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
@@ -93,7 +93,7 @@ def samples(docs: DataFrame, labels: DataFrame, max_docs: int | None = None) ->
     """`word`, `n`: random strings and ordinary identifiers of labelled documents and how often they occur. Words are
     counted first, so that patterns and characters are looked at once per different word."""
     known = labels.where("quality in (0, 1) and doc_id is not null").groupBy("doc_id").agg(F.max("quality").alias("quality"))
-    chosen = F.broadcast(known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_docs)) if max_docs is not None else known
+    chosen = F.broadcast(known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_docs)) if max_docs is not None else beside_texts(known)
     both = docs.select(F.col("doc_id").cast("bigint").alias("_id"), text_of().alias("_text")).join(chosen.withColumnRenamed("doc_id", "_id"), "_id")
     # a text that depends on the label keeps the patterns behind the join, away from the documents outside the sample
     sample = both.select("quality", F.when(F.col("quality") >= 0, F.col("_text")).alias("text"))

@@ -6,7 +6,7 @@ from collections import Counter, defaultdict
 
 import pytest
 
-from prefroute.llm import backoff, perplexity
+from prefroute.llm import backoff, filed, perplexity
 
 from .helpers import WORD, documents, frame, oracle, prose
 
@@ -102,6 +102,22 @@ def test_the_whole_half_is_counted(spark):
     assert perplexity.learned(docs, labels)[0].rows == len(rows)
 
 
+def test_counts_in_files_equal_joins(spark, monkeypatch):
+    """Many buckets and small pieces: the same trigrams and scores as by joins, with no table sent to the driver."""
+    rng = random.Random(12)
+    train = spark.createDataFrame([(i, prose(rng, 70), "en") for i in range(300)] + [(300, " ".join(["a b a c"] * 400), "en")], "doc_id bigint, text string, lang string")
+    keyed = perplexity.keyed(train)
+    model, plain = filed.fit(keyed, 6 * filed.BUCKET_WORDS * 60), perplexity.fit(perplexity.trigrams(keyed).where("w is not null").select("u", "v", "w"))
+    assert model.rows == plain.rows and model.bits == 6 and len(model.tables) > 30 and math.isclose(model.unknown, plain.unknown, rel_tol=1e-9)
+    rows = perplexity.keyed(frame(spark, documents()))
+    key = lambda r: (str(r.doc_id), r.mark)
+    want = {key(r): r for r in perplexity.scored(rows, plain, 0).collect()}
+    monkeypatch.setattr(perplexity, "Packed", None)
+    for r in perplexity.scored(rows, model, 0).collect():
+        w = want[key(r)]
+        assert r.n_words == w.n_words and (r.n_words == 0 or math.isclose(r.nll, w.nll, rel_tol=1e-5) and math.isclose(r.spread, w.spread, rel_tol=1e-3, abs_tol=1e-4))
+
+
 def test_all_held_labels_set_the_limits(spark):
     rng = random.Random(10)
     held = [r[0] for r in spark.sql("select id from range(400) where pmod(xxhash64(id), 2) = 1 order by xxhash64(id)").collect()]
