@@ -17,11 +17,11 @@ import uuid
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.fs
 import pyarrow.parquet as pq
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from prefroute import session
 from prefroute.session import shared_dir
 
 from .common import map_arrow, struct
@@ -189,8 +189,7 @@ def _paths(table: DataFrame) -> dict[int, str]:
 
 
 def opened(path: str) -> list[np.ndarray]:
-    files, name = pyarrow.fs.FileSystem.from_uri(path)
-    with files.open_input_file(name) as f:
+    with session.opened(path) as f:
         return unpacked(pq.ParquetFile(f).read(["blob"]).column(0)[0].as_py())
 
 
@@ -259,16 +258,6 @@ class Filed:
         return n, mean, np.where(n > 0, spread, np.nan)
 
 
-def reachable(spark) -> bool:
-    """Whether Python can open the shared folder."""
-    path = shared_dir(spark)
-    try:
-        files, name = pyarrow.fs.FileSystem.from_uri(path)
-        return files.get_file_info(name).type != pyarrow.fs.FileType.NotFound
-    except (pa.ArrowException, OSError, ValueError):
-        return False
-
-
 def fit(training: DataFrame, chars: int) -> Filed | None:
     """training: h (word hashes after two start marks), whose texts have about `chars` characters, which sets the buckets."""
     spark = training.sparkSession

@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from prefroute.session import materialise
+from prefroute.session import materialise, reachable
 
 from . import filed
 from .common import beside_texts, extended, map_arrow, text_of, whole_rows, word_list
@@ -279,7 +279,7 @@ def counted(docs: DataFrame, labels: DataFrame, training: DataFrame) -> filed.Fi
 def learned(docs: DataFrame, labels: DataFrame, **how) -> tuple[Model | filed.Filed | None, DataFrame]:
     """The model, and the doc_ids that set the limits. how: the bounds of a sample; without them all of the half counts."""
     training, held = trusted(docs, labels, **how) if how else halves(docs, labels)
-    model = counted(docs, labels, training) if not how and filed.reachable(docs.sparkSession) else None
+    model = counted(docs, labels, training) if not how and reachable(docs.sparkSession) else None
     if model is None:
         model = fit(trigrams(training, "doc_id").where("w is not null").select("u", "v", "w"))
     if model is None and not keyed(docs).where(F.size("h") > 2).join(good_ids(labels), "doc_id", "left_semi").isEmpty():

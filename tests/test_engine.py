@@ -339,3 +339,29 @@ def test_matching_searches_once_from_a_vertex(spark):
     got = preprocess.match_viterbi(readings, geo, net)
     assert "FlatMapGroups" not in got._jdf.queryExecution().executedPlan().toString()
     assert sorted((str(r.trip), r.rid, r.seg) for r in got.collect()) == sorted((str(t), 10 * i + k, 1) for i, t in enumerate((None, "a", "b")) for k in range(3))
+
+
+@pytest.mark.parametrize("norm,steps_", [("shared", 3), ("two_sided", 3), ("symmetric", 4)])
+def test_walk_sums_beyond_a_broadcast(spark, monkeypatch, norm, steps_):
+    """Sums of the scores without a table of them and without the matrix in one place, over several blocks of columns."""
+
+    rng = np.random.default_rng(3)
+    cells = sorted({(int(u), int(b)) for u, b in zip(rng.integers(0, 30, 160), rng.integers(0, 50, 160), strict=True)} | {(30, 50)})
+    ub = spark.createDataFrame([(u, b, float(rng.integers(1, 5))) for u, b in cells], "uid bigint, bid bigint, f double")
+    scores = rwr.rwr_bipartite(ub, 0.4, None, "pair", norm, max_iter=steps_).scores.toPandas()
+    monkeypatch.setattr(rwr, "MAX_NNZ", 10)
+    sums = rwr.walk_sums(ub, 0.4, steps_, norm, cells=7 * 51)
+    got = {r.uid: r for r in sums.collect()}
+    own = {(u, b) for u, b in cells}
+    for uid, part in scores.groupby("uid"):
+        seen = part[[(uid, b) in own for b in part.bid]]
+        r = got[uid]
+        assert (r.n, r.n_seen) == (len(part), len(seen))
+        assert np.allclose([r.total, r.top, r.seen], [part.score.sum(), part.score.max(), seen.score.sum()], rtol=1e-12)
+    assert len(got) == scores.uid.nunique()
+
+
+def test_walk_queries_beyond_a_broadcast(spark, monkeypatch):
+    monkeypatch.setattr(rwr, "MAX_NNZ", 10)
+    for name in ("r_birwr_3", "r_birwr_two_sided_3"):
+        assert catalog.QUERIES[name](spark, "/root/testdata/sf0.001").count() == 150
