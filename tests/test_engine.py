@@ -361,7 +361,17 @@ def test_walk_sums_beyond_a_broadcast(spark, monkeypatch, norm, steps_):
     assert len(got) == scores.uid.nunique()
 
 
+@pytest.mark.parametrize("fill", ["missing", "all"])
+@pytest.mark.parametrize("scale", ["row_total", "calibrated", "raw"])
+def test_count_sums_are_those_of_the_counts(spark, fill, scale):
+    ub = spark.createDataFrame([(0, 0, 2.0), (0, 1, 1.0), (1, 1, 3.0), (1, 2, 1.0), (2, 3, 4.0), (3, 3, 1.0), (3, 0, 2.0)], "uid bigint, bid bigint, f double")
+    counts = rwr.scores_to_counts(rwr.rwr_bipartite(ub, 0.5, None, "pair", max_iter=3).scores, ub, fill, scale).toPandas()
+    want = {u: (len(p), p.f.sum()) for u, p in counts.groupby("uid")}
+    got = {r.uid: (r.n, r.total) for r in rwr.count_sums(rwr.walk_sums(ub, 0.5, 3), ub, fill, scale).collect()}
+    assert got.keys() == want.keys() and all(got[u][0] == want[u][0] and np.isclose(got[u][1], want[u][1], rtol=1e-12) for u in want)
+
+
 def test_walk_queries_beyond_a_broadcast(spark, monkeypatch):
     monkeypatch.setattr(rwr, "MAX_NNZ", 10)
-    for name in ("r_birwr_3", "r_birwr_two_sided_3"):
+    for name in ("r_birwr_3", "r_birwr_two_sided_3", "r_estimated_counts_all_raw"):
         assert catalog.QUERIES[name](spark, "/root/testdata/sf0.001").count() == 150
