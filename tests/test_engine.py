@@ -399,3 +399,9 @@ def test_item_based_routes_make_no_pairs(spark, monkeypatch):
     want = {r.qid: (round(r.cost, 6), r.path) for r in recommend_all(freq, net, q, {"": cfg}, {"": fhat}).collect()}
     monkeypatch.setattr(cf, "item_similarity", lambda *_, **__: pytest.fail("pairs were made"))
     assert {r.qid: (round(r.cost, 6), r.path) for r in recommend_all(freq, net, q, {"": cfg}).collect()} == want
+
+
+def test_a_walk_without_a_limit_is_named(spark):
+    ub = spark.createDataFrame([(u, 0, 1.0) for u in range(22)], "uid bigint, bid bigint, f double")
+    with pytest.raises(rwr.DivergenceError, match=r"at least 2\.345, so the walk has no limit"):
+        rwr.guard(ub, 0.5, "shared")
