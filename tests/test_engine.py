@@ -417,3 +417,20 @@ def test_factorised_routes_write_no_predictions(spark, monkeypatch):
     monkeypatch.setattr(cf, "mf_counts", lambda *_, **__: pytest.fail("predictions were written"))
     got = {r.qid: r.cost for r in recommend_all(freq, net, q, {"": cfg}).collect()}
     assert got.keys() == want.keys() and all(math.isclose(x, want[qid], abs_tol=1e-4) for qid, x in got.items())
+
+
+@pytest.mark.parametrize("sim", ["cosine", "jaccard", "adjusted_cosine"])
+def test_similarities_made_as_columns(spark, monkeypatch, sim):
+    """No pairs as rows, whose number is limited, over several blocks of columns."""
+    rng = np.random.default_rng(5)
+    cells = sorted({(int(u), int(b)) for u, b in zip(rng.integers(0, 30, 160), rng.integers(0, 50, 160), strict=True)})
+    ub = spark.createDataFrame([(u, b, float(rng.integers(1, 5))) for u, b in cells], "uid bigint, bid bigint, f double")
+    pairs = lambda s: {(r.b1, r.b2): r.sim for r in s.collect()}
+    with monkeypatch.context() as m:
+        m.setattr(cf, "reachable", lambda _: False)
+        want = pairs(cf.item_similarity(ub, sim))
+        monkeypatch.setattr(cf, "MAX_PAIRS", 1)
+        with pytest.raises(cf.CapacityExceeded):
+            cf.item_similarity(ub, sim)
+    got = pairs(cf.item_similarity(ub, sim, cells=7 * 50))
+    assert len(want) > 200 and all(math.isclose(got.get(k, 0), x, abs_tol=1e-12) for k, x in want.items()) and all(x < 1e-12 for k, x in got.items() if k not in want)
