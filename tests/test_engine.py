@@ -434,3 +434,13 @@ def test_similarities_made_as_columns(spark, monkeypatch, sim):
             cf.item_similarity(ub, sim)
     got = pairs(cf.item_similarity(ub, sim, cells=7 * 50))
     assert len(want) > 200 and all(math.isclose(got.get(k, 0), x, abs_tol=1e-12) for k, x in want.items()) and all(x < 1e-12 for k, x in got.items() if k not in want)
+
+
+def test_item_filtering_sums_where_means_are_made(spark, monkeypatch):
+    rng = np.random.default_rng(6)
+    cells = sorted({(int(u), int(b)) for u, b in zip(rng.integers(0, 30, 120), rng.integers(0, 50, 120), strict=True)} | {(30, 50)})
+    ub = spark.createDataFrame([(u, b, float(rng.integers(1, 5))) for u, b in cells], "uid bigint, bid bigint, f double")
+    want = {u: (len(p), p.f.sum()) for u, p in cf.item_cf(ub).toPandas().groupby("uid")}
+    monkeypatch.setattr(cf, "item_similarity", lambda *_, **__: pytest.fail("pairs were made"))
+    got = {r.uid: (r.n, r.total) for r in cf.item_cf(ub, sums=True, cells=7 * 51).collect()}
+    assert got.keys() == want.keys() and all(got[u][0] == want[u][0] and np.isclose(got[u][1], want[u][1], rtol=1e-12) for u in want)
