@@ -444,3 +444,20 @@ def test_item_filtering_sums_where_means_are_made(spark, monkeypatch):
     monkeypatch.setattr(cf, "item_similarity", lambda *_, **__: pytest.fail("pairs were made"))
     got = {r.uid: (r.n, r.total) for r in cf.item_cf(ub, sums=True, cells=7 * 51).collect()}
     assert got.keys() == want.keys() and all(got[u][0] == want[u][0] and np.isclose(got[u][1], want[u][1], rtol=1e-12) for u in want)
+
+
+def test_the_largest_score_may_be_on_another_behaviour(spark):
+    ub = spark.createDataFrame([(0, 1, 1.0)] + [(u, b, f) for u in range(1, 41) for b, f in ((0, 9.0), (1, 1.0))], "uid bigint, bid bigint, f double")
+    scores = rwr.rwr_bipartite(ub, 0.5, None, "pair", max_iter=3).scores.toPandas()
+    best = scores.loc[scores.groupby("uid").score.idxmax()].set_index("uid")
+    assert best.bid[0] == 0  # none of its own
+    got = {r.uid: r for r in rwr.walk_sums(ub, 0.5, 3, cells=2).collect()}
+    assert all(np.isclose(got[u].top, best.score[u], rtol=1e-12) for u in range(41))
+
+
+def test_walk_sums_without_the_largest_make_no_scores(spark, monkeypatch):
+    ub = spark.createDataFrame([(0, 0, 2.0), (0, 1, 1.0), (1, 1, 3.0), (1, 2, 1.0)], "uid bigint, bid bigint, f double")
+    full = {r.uid: (r.n, r.total, r.n_seen, r.seen) for r in rwr.walk_sums(ub).collect()}
+    monkeypatch.setattr(rwr, "_higher", lambda *_: pytest.fail("the largest was looked for"))
+    assert {r.uid: (r.n, r.total, r.n_seen, r.seen) for r in rwr.walk_sums(ub, top=False).collect()} == full
+    assert rwr.walk_sums(ub.withColumn("f", F.col("f") - 1), top=False) is None  # scores may cancel out
